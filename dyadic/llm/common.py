@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -54,7 +55,7 @@ def row_blocks(batches: Iterator[pa.RecordBatch], text: str, max_bytes: int) ->
     """
     for batch in batches:
         column = batch.column(batch.schema.get_field_index(text))
-        sizes = pa.compute.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
+        sizes = pc.binary_length(column).fill_null(0).to_numpy(zero_copy_only=False)
         first = 0
         total = 0
         for i, n in enumerate(sizes.tolist()):
