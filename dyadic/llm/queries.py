@@ -5,7 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import fm_index, line_dedup
+from dyadic.llm import bpe, fm_index, line_dedup
+
+
+def tokenizer(name: str) -> str:
+    from dyadic import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -65,8 +71,12 @@ FROM dw d LEFT JOIN hit ON d.doc_id = hit.doc_id LEFT JOIN items ON d.doc_id = i
 """
 
 
+def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.digests(bpe.encode_documents(documents(spark, sf_dir), tokenizer("byte_bpe_50k.tiktoken")))
+
+
 def queries() -> dict:
-    return {"op2_line_dedup": op2_line_dedup, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op2_line_dedup": op2_line_dedup, "op6_byte_bpe": op6_byte_bpe, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
