@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import bpe, fm_index, language_id, line_dedup
+from dyadic.llm import bpe, fm_index, language_id, line_dedup, order_minhash
 
 
 def tokenizer(name: str) -> str:
@@ -77,12 +77,16 @@ def op3_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", language_id.held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score", "rejected")
 
 
+def op4_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return order_minhash.near_duplicates(documents(spark, sf_dir))
+
+
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(bpe.encode_documents(documents(spark, sf_dir), tokenizer("byte_bpe_50k.tiktoken")))
 
 
 def queries() -> dict:
-    return {"op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op6_byte_bpe": op6_byte_bpe, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
