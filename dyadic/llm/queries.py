@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import bpe, fm_index, language_id, line_dedup, order_minhash
+from dyadic.llm import bpe, fm_index, language_id, license_scan, line_dedup, order_minhash
 
 
 def tokenizer(name: str) -> str:
@@ -18,6 +18,35 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = license_scan.scan(documents(spark, sf_dir).select("doc_id", "text"))
+    return out.select("doc_id", "n_sentences", F.array_join("ids", ",").alias("ids"), F.array_join("licenses", ",").alias("licenses"), "n_matches")
+
+
+def op1_sql() -> str:
+    """The catalogue and the rules as SQL: for each rule the least position of each next step."""
+    text = lambda x: "'" + x.replace("'", "''") + "'"
+    known = ", ".join(f"({text(a)}, {text(b)})" for a, b in license_scan.catalogue_rows())
+    rules = []
+    for name, steps in license_scan.RULES:
+        inner = f"SELECT doc_id, pos AS p FROM found WHERE id = {text(steps[0])}"
+        for step in steps[1:]:
+            inner = f"SELECT a.doc_id, a.p AS q, min(g.pos) AS p FROM ({inner}) a JOIN found g ON g.doc_id = a.doc_id AND g.id = {text(step)} AND g.pos > a.p AND g.pos <= a.p + 1 + {license_scan.GAP} GROUP BY ALL"
+        rules.append(f"SELECT doc_id, {text(name)} AS license, count(*) AS n FROM ({inner}) GROUP BY doc_id")
+    return rf"""
+WITH known(sentence, id) AS (VALUES {known}),
+cut AS (SELECT doc_id, unnest(parts) AS raw, unnest(range(len(parts))) AS pos
+        FROM (SELECT doc_id, string_split(regexp_replace(text, '([.!?:;])[ \t\r]+', '\1' || chr(10), 'g'), chr(10)) AS parts FROM documents)),
+norm AS (SELECT doc_id, pos, trim(regexp_replace(translate(raw, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+', ' ', 'g')) AS sentence FROM cut),
+found AS (SELECT doc_id, pos, id FROM norm JOIN known USING (sentence)),
+hits AS ({" UNION ALL ".join(rules)}),
+per AS (SELECT doc_id, count(*) AS n_sentences, string_agg(id, ',' ORDER BY pos) AS ids FROM found GROUP BY doc_id),
+lic AS (SELECT doc_id, string_agg(DISTINCT license, ',' ORDER BY license) AS licenses, CAST(sum(n) AS BIGINT) AS n_matches FROM hits GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n_sentences, 0) AS n_sentences, coalesce(ids, '') AS ids, coalesce(licenses, '') AS licenses, coalesce(n_matches, 0) AS n_matches
+FROM documents d LEFT JOIN per ON d.doc_id = per.doc_id LEFT JOIN lic ON d.doc_id = lic.doc_id
+"""
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = line_dedup.dedup_lines(documents(spark, sf_dir).select("doc_id", "text"))
     return out.select("doc_id", "n_lines", "n_dropped", F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
@@ -86,8 +115,8 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_line_dedup": OP2_SQL, "op10_fm_decontamination": OP10_SQL}
+    return {"op1_license_scan": op1_sql(), "op2_line_dedup": OP2_SQL, "op10_fm_decontamination": OP10_SQL}
