@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import bpe, fm_index, language_id, license_scan, line_dedup, order_minhash, token_store
+from dyadic.llm import bpe, flac, fm_index, language_id, license_scan, line_dedup, order_minhash, token_store
 from dyadic.llm.common import fresh_folder
 
 
@@ -75,6 +75,10 @@ def op7_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.read_digests(spark, folder).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op9_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return flac.decode_features(flac.encode_texts(documents(spark, sf_dir)))
+
+
 def op10_fm_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = fm_index.find_phrases(documents(spark, sf_dir).select("doc_id", "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text"))
     return out.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items").cast("binary"), 256).alias("items_sha256"), "contaminated", F.size("spans").cast("long").alias("n_spans"))
@@ -122,7 +126,7 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op9_flac": op9_flac, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
