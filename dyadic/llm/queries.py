@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import bpe, flac, fm_index, language_id, license_scan, line_dedup, order_minhash, token_store
+from dyadic.llm import bpe, flac, fm_index, language_id, license_scan, line_dedup, ngram_lm, order_minhash, token_store
 from dyadic.llm.common import fresh_folder
 
 
@@ -75,6 +75,11 @@ def op7_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.read_digests(spark, folder).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op8_backoff_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = ngram_lm.score_documents(documents(spark, sf_dir))
+    return out.select("doc_id", "n_words", F.round("log_score", 4).alias("log_score"), F.round("mean_log_score", 6).alias("mean_log_score"))
+
+
 def op9_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
     return flac.decode_features(flac.encode_texts(documents(spark, sf_dir)))
 
@@ -126,7 +131,7 @@ def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op9_flac": op9_flac, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op8_backoff_lm": op8_backoff_lm, "op9_flac": op9_flac, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
