@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dyadic.llm import bpe, flac, fm_index, language_id, license_scan, line_dedup, ngram_lm, order_minhash, token_store
+from dyadic.llm import bpe, flac, fm_index, html_template, language_id, license_scan, line_dedup, ngram_lm, order_minhash, token_store
 from dyadic.llm.common import fresh_folder
 
 
@@ -126,12 +126,16 @@ def op4_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return order_minhash.near_duplicates(documents(spark, sf_dir))
 
 
+def op5_html_template(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_template.extract_pages(spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html"))
+
+
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(bpe.encode_documents(documents(spark, sf_dir), tokenizer("byte_bpe_50k.tiktoken")))
 
 
 def queries() -> dict:
-    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op8_backoff_lm": op8_backoff_lm, "op9_flac": op9_flac, "op10_fm_decontamination": op10_fm_decontamination}
+    return {"op1_license_scan": op1_license_scan, "op2_line_dedup": op2_line_dedup, "op3_language_id": op3_language_id, "op4_order_minhash": op4_order_minhash, "op5_html_template": op5_html_template, "op6_byte_bpe": op6_byte_bpe, "op7_token_store": op7_token_store, "op8_backoff_lm": op8_backoff_lm, "op9_flac": op9_flac, "op10_fm_decontamination": op10_fm_decontamination}
 
 
 def oracle_sql() -> dict[str, str]:
