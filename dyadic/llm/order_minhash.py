@@ -8,10 +8,12 @@ stretches in equal order: an edit-sensitive candidate key.
 Equal word sequences are one class at once, whatever their number; only one
 representative of each goes on. In a bucket of equal sketches nobody meets
 everybody: each member meets a few leaders (the least and greatest id, one by a
-hash, and the hub, the member whose sketches are shared most). Buckets that still
-hold several components go through further rounds with other leaders until a
-round finds no link, so a hub with unlike spokes and groups of thousands stay
-linear. Candidates are verified whole: the matched k-mers inside a diagonal band
+hash, and the hub, the member whose sketches are shared most), if their sketches
+agree in ``AGREE`` bands. Buckets that still hold several components are then
+compared in full if they have at most ``SMALL`` members; larger ones go through
+further stars with other leaders. A hub with unlike spokes and groups of thousands
+stay linear; what a large group of mutually unlike members can lose is a link
+between two of them that no leader shares. Candidates are verified whole: the matched k-mers inside a diagonal band
 are chained in order (a longest increasing chain), and matched / (all - matched)
 must reach ``SIMILARITY``; a copy with moved passages passes by the plain
 Jaccard similarity of its shingles. Classes are the connected components.
@@ -29,7 +31,7 @@ from bisect import bisect_left
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
@@ -40,6 +42,14 @@ SIMILARITY = 0.8
 PICKS = 3
 BANDS = 18
 BLOCK_BYTES = 2 << 20
+#: A pair is a candidate if its sketches agree in so many bands: at similarity 0.8 that leaves out 6 pairs in 100,000.
+AGREE = 2
+#: Buckets of at most so many members are compared in full, if the stars leave them in several components.
+SMALL = 24
+#: Rounds: the first stars, the small buckets, then further stars in the large ones.
+ROUNDS = 4
+#: Ids that are broadcast to find the candidates' texts again; beyond it the join is shuffled.
+FILTER_ROWS = 2_000_000
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -129,8 +139,8 @@ def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float
 
 
 def sketch_documents(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_words, k1, k2, bands, words): the 128-bit key of the word sequence, band keys, words as 32-bit hashes."""
-    schema = "doc_id bigint, n_words bigint, k1 bigint, k2 bigint, bands array<bigint>, words binary"
+    """(doc_id, n_words, k1, k2, bands): the 128-bit key of the word sequence, and the band keys."""
+    schema = "doc_id bigint, n_words bigint, k1 bigint, k2 bigint, bands array<bigint>"
 
     def make():
         sketcher = Sketcher()
@@ -156,8 +166,7 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
                 bands.append(keys)
                 sizes.append(len(keys))
             listed = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(np.concatenate(bands) if bands else np.zeros(0, np.int64), pa.int64()))
-            binary = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer((before * 4).astype(np.int32).tobytes()), pa.py_buffer(small.tobytes())])
-            return pa.RecordBatch.from_arrays([block.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), listed, binary], ["doc_id", "n_words", "k1", "k2", "bands", "words"])
+            return pa.RecordBatch.from_arrays([block.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), listed], ["doc_id", "n_words", "k1", "k2", "bands"])
 
         return work
 
@@ -199,6 +208,51 @@ def _verified(spark: SparkSession, pairs: DataFrame, words: DataFrame) -> DataFr
     return both.mapInArrow(run, "a bigint, b bigint")
 
 
+def _words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(doc_id, words) of the wanted documents: read again from the texts, by a broadcast filter behind a check of its size."""
+    few = wanted.limit(FILTER_ROWS + 1).count() <= FILTER_ROWS
+    some = docs.select("doc_id", "text").join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
+
+    def make():
+        def work(block):
+            raw, offsets = utf8_buffer(block.column(1))
+            _, _, hashes, before = wordarrays.words(raw, offsets)
+            small = (hashes & np.uint64(0xFFFFFFFF)).astype("<u4")
+            binary = pa.Array.from_buffers(pa.binary(), len(before) - 1, [None, pa.py_buffer((before * 4).astype(np.int32).tobytes()), pa.py_buffer(small.tobytes())])
+            return pa.RecordBatch.from_arrays([block.column(0).cast(pa.int64()), binary], ["doc_id", "words"])
+
+        return work
+
+    return map_blocks(some, ["doc_id", "text"], "doc_id bigint, words binary", make, max_bytes=BLOCK_BYTES)
+
+
+def _agreeing(a: Column, b: Column) -> Column:
+    """Number of bands in which two documents' sketches are equal."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: (x == y).cast("int")), F.lit(0), lambda n, x: n + x)
+
+
+def _star(inside: DataFrame, turn: int) -> DataFrame:
+    """(a, b): each member of a bucket with its leaders, if they agree in ``AGREE`` bands; ``inside`` has doc_id, band, key, shared, label, bands."""
+    one = F.struct("doc_id", "label", "bands")
+    any_id = F.xxhash64(F.lit(turn), "band", "doc_id")
+    if turn == 0:
+        chosen = [F.min_by(one, "doc_id"), F.max_by(one, "doc_id"), F.max_by(one, F.struct("shared", -F.col("doc_id"))), F.min_by(one, any_id)]
+    else:
+        chosen = [F.min_by(one, any_id), F.max_by(one, any_id), F.max_by(one, F.struct("label", "shared")), F.min_by(one, F.struct("label", -F.col("shared")))]
+    leaders = inside.groupBy("band", "key").agg(F.array_distinct(F.array(*chosen)).alias("leaders"))
+    met = F.filter("leaders", lambda x: (x["doc_id"] != F.col("doc_id")) & (x["label"] != F.col("label")) & (_agreeing(x["bands"], F.col("bands")) >= AGREE))
+    pairs = inside.join(leaders, ["band", "key"]).select("doc_id", F.explode(F.transform(met, lambda x: x["doc_id"])).alias("lead"))
+    return pairs.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b"))
+
+
+def _small(inside: DataFrame) -> DataFrame:
+    """(a, b): all pairs of different components in buckets of at most ``SMALL`` members: a fixed number a member."""
+    one = F.struct("doc_id", "label", "bands")
+    lists = inside.where(F.col("size") <= SMALL).groupBy("band", "key").agg(F.sort_array(F.collect_list(one)).alias("all"))
+    other = lambda x: F.transform(F.filter("all", lambda y: (y["doc_id"] > x["doc_id"]) & (y["label"] != x["label"]) & (_agreeing(x["bands"], y["bands"]) >= AGREE)), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b")))
+    return lists.select(F.inline(F.flatten(F.transform("all", other))))
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, class_id, n_words) of every row with an id: the class is its least document id."""
     spark = docs.sparkSession
@@ -206,47 +260,41 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     sketch_documents(docs).write.parquet(f"{folder}/all")
     sketch = spark.read.parquet(f"{folder}/all")
     same = ["k1", "k2", "n_words"]
-    reps = sketch.groupBy(*same).agg(F.min("doc_id").alias("rep"))
-    member = sketch.select("doc_id", *same).join(reps, same).select("doc_id", "n_words", "rep")
-    chosen = sketch.join(reps.withColumnRenamed("rep", "doc_id"), [*same, "doc_id"], "left_semi")
-    spread = chosen.select("doc_id", F.posexplode("bands").alias("band", "key"))
+    reps = sketch.groupBy(*same).agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"))
+    member = sketch.select("doc_id", *same).join(reps.drop("bands"), same).select("doc_id", "n_words", "rep")
+    chosen = reps.where(F.size("bands") > 0).select(F.col("rep").alias("doc_id"), "bands")
+    spread = chosen.select("doc_id", "bands", F.posexplode("bands").alias("band", "key"))
     sizes = spread.groupBy("band", "key").agg(F.count("*").alias("size")).where("size > 1")
-    buckets = spread.join(sizes, ["band", "key"])
-    popular = buckets.groupBy("doc_id").agg(F.sum("size").alias("shared"))
-    buckets = buckets.join(popular, "doc_id").select("doc_id", "band", "key", "shared").distinct()
-    buckets.write.parquet(f"{folder}/buckets")
+    spread.join(sizes, ["band", "key"]).write.parquet(f"{folder}/met")
+    met = spark.read.parquet(f"{folder}/met")
+    popular = met.groupBy("doc_id").agg(F.sum("size").alias("shared"))
+    met.join(popular, "doc_id").write.parquet(f"{folder}/buckets")
     buckets = spark.read.parquet(f"{folder}/buckets")
-    met = buckets.select("doc_id").distinct()
-    chosen.select("doc_id", "words").join(met, "doc_id").dropDuplicates(["doc_id"]).write.parquet(f"{folder}/words")
+    _words(docs, buckets.select("doc_id").distinct()).dropDuplicates(["doc_id"]).write.parquet(f"{folder}/words")
     words = spark.read.parquet(f"{folder}/words")
-    tested = links = labels = None
-    turn = 0
-    while True:
-        inside = buckets
-        if labels is not None:  # only buckets that still hold several components
+    paths: dict[str, list[str]] = {"tested": [], "links": []}
+    labels = None
+    for turn in range(ROUNDS):
+        if labels is None:
+            inside = buckets.withColumn("label", F.col("doc_id"))
+            pairs = _star(inside, turn).distinct()
+        else:  # only buckets that still hold several components
             inside = buckets.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id"))
             split = inside.groupBy("band", "key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("band", "key")
             inside = inside.join(split, ["band", "key"])
-        any_id = F.xxhash64(F.lit(turn), "band", "doc_id")
-        leaders = inside.groupBy("band", "key").agg(
-            F.array_distinct(F.array(F.min("doc_id"), F.max("doc_id"), F.max_by("doc_id", F.struct("shared", -F.col("doc_id"))), F.min_by("doc_id", any_id))).alias("leaders")
-            if turn == 0
-            else F.array_distinct(F.array(F.min_by("doc_id", any_id), F.max_by("doc_id", any_id), F.max_by("doc_id", F.struct("label", "shared")), F.min_by("doc_id", F.struct("label", -F.col("shared"))))).alias("leaders")
-        )
-        pairs = inside.join(leaders, ["band", "key"]).select("doc_id", F.explode("leaders").alias("lead")).where("doc_id <> lead")
-        pairs = pairs.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b")).distinct()
-        if labels is not None:
-            for end in ("a", "b"):
-                pairs = pairs.join(labels.select(F.col("node").alias(end), F.col("label").alias(f"of_{end}")), end, "left").withColumn(f"of_{end}", F.coalesce(f"of_{end}", end))
-            pairs = pairs.where("of_a <> of_b").select("a", "b").join(tested, ["a", "b"], "left_anti")
-        pairs = checkpointed(pairs)
-        new = checkpointed(_verified(spark, pairs, words))
-        tested = pairs if tested is None else tested.union(pairs)
-        links = new if links is None else links.union(new)
-        if not new.limit(1).count():
+            pairs = _small(inside) if turn == 1 else _star(inside.where(F.col("size") > SMALL), turn)
+            pairs = pairs.distinct().join(spark.read.parquet(*paths["tested"]), ["a", "b"], "left_anti")
+        pairs.write.parquet(f"{folder}/tested-{turn}")
+        paths["tested"].append(f"{folder}/tested-{turn}")
+        _verified(spark, spark.read.schema("a bigint, b bigint").parquet(f"{folder}/tested-{turn}"), words).write.parquet(f"{folder}/links-{turn}")
+        paths["links"].append(f"{folder}/links-{turn}")
+        new = spark.read.schema("a bigint, b bigint").parquet(f"{folder}/links-{turn}").limit(1).count()
+        if new:
+            labels = components(spark.read.schema("a bigint, b bigint").parquet(*paths["links"]))
+        elif turn != 1:
+            break
+        if labels is None:
             break
-        labels = components(links)
-        turn += 1
     if labels is None:
         return member.select("doc_id", F.col("rep").alias("class_id"), "n_words")
     label = labels.select(F.col("node").alias("rep"), "label")
