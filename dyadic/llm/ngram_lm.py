@@ -36,9 +36,9 @@ from dyadic.llm.common import map_blocks, utf8_buffer
 
 ORDER = 3
 ALPHA = 0.4
-BLOCK_BYTES = 12 << 20
+BLOCK_BYTES = 4 << 20
 #: Text bytes for each partition of the hashes, and the least number of partitions.
-PARTITION_BYTES = 12 << 20
+PARTITION_BYTES = 8 << 20
 LEAST_PARTITIONS = 64
 _DIRECTORY = 10
 
