@@ -6,18 +6,19 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import ArrayType, DoubleType
 
 from dyadic.functions.address import dyadic_cover as cover
 from dyadic.operators import kernels
 
 
-@pandas_udf("array<double>")
+@pandas_udf(ArrayType(DoubleType()))
 def haar_array(values: pd.Series) -> pd.Series:
     """Exact transform of arrays of 2^n numbers, linear layout; equal lengths are done together."""
     return _by_length(values, lambda a: _last_axis(a, kernels.forward_axis))
 
 
-@pandas_udf("array<double>")
+@pandas_udf(ArrayType(DoubleType()))
 def ihaar_array(values: pd.Series) -> pd.Series:
     return _by_length(values, lambda a: _last_axis(a, kernels.inverse_axis))
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dyadic.plans import core_queries
+from dyadic.plans import core_queries, relational, workloads
 
-QUERIES = dict(core_queries.QUERIES)
-SQL = dict(core_queries.SQL)
+QUERIES = core_queries.QUERIES | relational.QUERIES | workloads.QUERIES
+SQL = core_queries.SQL | relational.SQL | workloads.SQL
