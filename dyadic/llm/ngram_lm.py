@@ -4,8 +4,9 @@ Relational in blocks: each block of documents is exploded into the hashes of its
 n-grams of all orders, counted within the block and cut by the leading hash bits
 into partitions. In each partition the blocks' rows are summed into the count
 table, which is joined back to every block's n-grams; the block then sums the
-scores of its documents. N-grams travel as sorted arrays of hashes, six bytes
-each, instead of a row each; frequent n-grams are one entry a block, so no key
+scores of its documents. N-grams travel as sorted arrays of hashes, five bytes
+each, instead of a row each (with the partition, 56 bits at least, and 64 for
+large corpora); frequent n-grams are one entry a block, so no key
 is hot. Nothing is pruned, capped or sampled.
 
 The score of a word after its context of up to ``order - 1`` words is the n-gram's
@@ -41,6 +42,7 @@ BLOCK_BYTES = 4 << 20
 PARTITION_BYTES = 8 << 20
 LEAST_PARTITIONS = 64
 _DIRECTORY = 10
+_WIDTH = 5
 
 
 def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -58,23 +60,29 @@ def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tupl
     return out
 
 
+def kept_bits(keys: np.ndarray, bits: int) -> np.ndarray:
+    """Keys without the low bits that do not travel: 50 bits are kept besides the partition's, all 64 from 2^14 partitions on."""
+    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
+    return keys >> np.uint64(low) << np.uint64(low)
+
+
 def pack_hashes(keys: np.ndarray, bits: int) -> bytes:
-    """Sorted keys that share ``bits`` leading bits: sizes of directory cells by the next bits, then the rest in whole bytes."""
+    """Sorted kept keys that share ``bits`` leading bits: sizes of directory cells by the next bits, then the rest in whole bytes."""
     cell = (keys >> np.uint64(64 - bits - _DIRECTORY)) & np.uint64((1 << _DIRECTORY) - 1)
-    width = -(-(64 - bits - _DIRECTORY) // 8)
-    rest = keys & np.uint64((1 << (64 - bits - _DIRECTORY)) - 1)
+    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
+    rest = (keys >> np.uint64(low)) & np.uint64((1 << (64 - bits - _DIRECTORY - low)) - 1)
     sizes = np.bincount(cell.astype(np.int64), minlength=1 << _DIRECTORY).astype("<u4")
-    return sizes.tobytes() + rest.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
+    return sizes.tobytes() + rest.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :_WIDTH].tobytes()
 
 
 def unpack_hashes(data: bytes, part: int, bits: int) -> np.ndarray:
     head = 4 << _DIRECTORY
     sizes = np.frombuffer(data, "<u4", 1 << _DIRECTORY).astype(np.int64)
-    width = -(-(64 - bits - _DIRECTORY) // 8)
     n = int(sizes.sum())
     full = np.zeros((n, 8), np.uint8)
-    full[:, :width] = np.frombuffer(data, np.uint8, offset=head).reshape(n, width)
-    keys = full.view("<u8").ravel().astype(np.uint64)
+    full[:, :_WIDTH] = np.frombuffer(data, np.uint8, offset=head).reshape(n, _WIDTH)
+    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
+    keys = full.view("<u8").ravel().astype(np.uint64) << np.uint64(low)
     keys |= np.repeat(np.arange(1 << _DIRECTORY, dtype=np.uint64), sizes) << np.uint64(64 - bits - _DIRECTORY)
     return keys | np.uint64(part) << np.uint64(64 - bits) if bits else keys
 
@@ -106,7 +114,7 @@ def score_documents(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, e
     def explode():
         def work(block):
             key, _, _, _, every = _block_grams(block, order)
-            distinct, counts = np.unique(every, return_counts=True)
+            distinct, counts = np.unique(kept_bits(every, bits), return_counts=True)
             cut = np.searchsorted(distinct, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)).tolist() + [len(distinct)]
             parts = [p for p in range(1 << bits) if cut[p + 1] > cut[p]]
             return pa.RecordBatch.from_arrays([
@@ -156,7 +164,7 @@ def score_documents(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, e
         for k in (k for k, p in enumerate(part) if p < 0):
             block = pa.ipc.open_stream(zstandard.ZstdDecompressor().decompress(data[k].as_py())).read_next_batch()
             _, hashes, before, grams, every = _block_grams(block, order)
-            distinct, back = np.unique(every, return_inverse=True)
+            distinct, back = np.unique(kept_bits(every, bits), return_inverse=True)
             counts = [unpack_counts(data[answers[p]].as_py()) for p in sorted(answers)]
             total = np.concatenate(counts) if counts else np.zeros(0, np.int64)
             if len(total) != len(distinct):

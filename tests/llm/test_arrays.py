@@ -171,9 +171,9 @@ def test_order_min_hash_similarity():
 def test_packed_counts_and_hashes():
     r = np.random.default_rng(1)
     keys = np.unique(r.integers(0, 1 << 63, 5000, dtype=np.uint64) * np.uint64(2))
-    for bits in (0, 3, 6):
+    for bits in (0, 3, 6, 15):
         part = 5 % (1 << bits)
-        mine = keys[(keys >> np.uint64(64 - bits)) == part] if bits else keys
+        mine = np.unique(ngram_lm.kept_bits(keys[(keys >> np.uint64(64 - bits)) == part] if bits else keys, bits))
         assert (ngram_lm.unpack_hashes(ngram_lm.pack_hashes(mine, bits), part, bits) == mine).all()
     counts = r.integers(0, 1 << 40, 100)
     assert (ngram_lm.unpack_counts(ngram_lm.pack_counts(counts)) == counts).all()
