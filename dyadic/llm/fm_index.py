@@ -34,7 +34,7 @@ from dyadic.llm.common import row_blocks, utf8_buffer
 
 WINDOW = 13
 SAMPLE = 8
-SHARD_BYTES = 12 << 20
+SHARD_BYTES = 4 << 20
 BLOCK_WORDS = 2_000_000
 
 

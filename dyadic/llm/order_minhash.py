@@ -41,7 +41,7 @@ SHINGLE = 5
 SIMILARITY = 0.8
 PICKS = 3
 BANDS = 18
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES = 1 << 20
 #: A pair is a candidate if its sketches agree in so many bands: at similarity 0.8 that leaves out 6 pairs in 100,000.
 AGREE = 2
 #: Buckets of at most so many members are compared in full, if the stars leave them in several components.
@@ -176,20 +176,29 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
 def components(edges: DataFrame) -> DataFrame:
     """(node, label) of all nodes of the edges (a, b): label is the least node of the component.
 
-    Labels spread along edges and then jump to their label's label, so chains
-    halve each round; each round is checkpointed.
+    Every node goes to its least neighbour, and from there two jumps on along
+    the same map; then the edges are contracted. A star is done in one round, a
+    chain shrinks to a quarter in each; each round is checkpointed.
     """
-    both = checkpointed(edges.select(F.col("a").alias("src"), F.col("b").alias("dst")).union(edges.select("b", "a")).distinct())
-    labels = checkpointed(both.groupBy(F.col("src").alias("node")).agg(F.least(F.min("dst"), F.first("src")).alias("label")))
+    left = checkpointed(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct())
+    labels = None
     while True:
-        spread = both.join(labels, both["dst"] == labels["node"]).groupBy("src").agg(F.min("label").alias("near"))
-        joined = labels.join(spread, labels["node"] == spread["src"], "left").select("node", "label", F.least("label", "near").alias("low"))
-        jump = labels.select(F.col("node").alias("low"), F.col("label").alias("far"))
-        new = checkpointed(joined.join(jump, "low", "left").select("node", F.col("label").alias("old"), F.least("low", "far").alias("label")))
-        changed = new.where("old <> label").limit(1).count()
-        labels = new.select("node", "label")
-        if not changed:
-            return labels
+        ends = F.array(F.struct(F.col("a").alias("node"), F.col("b").alias("other")), F.struct(F.col("b").alias("node"), F.col("a").alias("other")))
+        near = checkpointed(left.select(F.inline(ends)).groupBy("node").agg(F.min("other").alias("other")).select("node", F.least("node", "other").alias("near")))
+        for _ in range(2):  # jumps: chains go to a quarter
+            far = near.select(F.col("node").alias("near"), F.col("near").alias("far"))
+            near = near.join(far, "near").select("node", F.col("far").alias("near"))
+        near = checkpointed(near)
+        if labels is None:
+            labels = near.withColumnRenamed("near", "label")
+        else:
+            step = near.withColumnRenamed("node", "label")
+            labels = labels.join(step, "label", "left").select("node", F.coalesce("near", "label").alias("label"))
+        for end in ("a", "b"):
+            left = left.join(near.withColumnRenamed("node", end), end).drop(end).withColumnRenamed("near", end)
+        left = checkpointed(left.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct())
+        if not left.limit(1).count():
+            return checkpointed(labels)
 
 
 def _verified(spark: SparkSession, pairs: DataFrame, words: DataFrame) -> DataFrame:

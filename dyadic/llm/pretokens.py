@@ -79,7 +79,7 @@ class Encoder:
     The memo is emptied when it has over ``memo`` entries, so it is bounded.
     """
 
-    def __init__(self, encode: Callable[[list[str]], tuple[np.ndarray, np.ndarray]], memo: int = 1_500_000):
+    def __init__(self, encode: Callable[[list[str]], tuple[np.ndarray, np.ndarray]], memo: int = 600_000):
         self.encode, self.limit = encode, memo
         self.clear()
 
