@@ -126,16 +126,12 @@ def marginal(coefs: DataFrame, spec: CubeSpec, drop: list[int]) -> DataFrame:
 
 
 def haar_array(values: Column, n: int) -> Column:
-    """Exact transform of an array of 2^n numbers in linear layout, by array functions."""
-    def halves(x: Column, size: int, sg: int) -> Column:
-        return F.transform(F.sequence(F.lit(0), F.lit(size // 2 - 1)), lambda i: F.get(x, 2 * i) + sg * F.get(x, 2 * i + 1))
-
-    current, out = values, None
-    for j in range(n):
-        size = 1 << (n - j)
-        gaps = halves(current, size, -1)
-        out = gaps if out is None else F.concat(gaps, out)
-        current = halves(current, size, 1)
-    return current if out is None else F.concat(current, out)
-
+    """Exact transform of an array of 2^n doubles in linear layout, by array functions: a fold over the levels."""
+    def halves(x: Column, sg: int) -> Column:
+        return F.zip_with(F.filter(x, lambda _, i: i % 2 == 0), F.filter(x, lambda _, i: i % 2 == 1), lambda a, b: a + sg * b)
 
+    if n == 0:
+        return values
+    begin = F.struct(values.alias("now"), F.array().cast("array<double>").alias("out"))
+    step = lambda a, _: F.struct(halves(a["now"], 1).alias("now"), F.concat(halves(a["now"], -1), a["out"]).alias("out"))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(n)), begin, step, lambda a: F.concat(a["now"], a["out"]))

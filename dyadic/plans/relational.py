@@ -193,12 +193,12 @@ def dwt_embedding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dyadic.functions import udfs
 
     out = table(spark, sf_dir, "embeddings").select("vec_id", udfs.haar_array(F.transform("embedding", lambda x: x.cast("double"))).alias("w"))
-    return out.select("vec_id", F.posexplode("w").alias("k", "val")).withColumn("val", F.round("val", 4))
+    return out.select("vec_id", F.posexplode("w").alias("k", "val")).withColumn("val", F.round("val", 4) + 0.0)
 
 
-EMBED_SQL = "WITH e AS (SELECT vec_id, unnest(range(64)) AS x, unnest(embedding) AS v FROM embeddings), l AS (SELECT unnest(range(0, 64)) AS k) SELECT vec_id, k, round(sum(CASE WHEN k = 0 THEN CAST(v AS DOUBLE) WHEN x >> (6 - CAST(floor(log2(k)) AS INTEGER)) <> k - (1 << CAST(floor(log2(k)) AS INTEGER)) THEN 0 WHEN (x >> (5 - CAST(floor(log2(k)) AS INTEGER))) & 1 = 0 THEN v ELSE -CAST(v AS DOUBLE) END), 4) AS val FROM e, l GROUP BY ALL"
+EMBED_SQL = "WITH e AS (SELECT vec_id, unnest(range(64)) AS x, unnest(embedding) AS v FROM embeddings), l AS (SELECT unnest(range(0, 64)) AS k) SELECT vec_id, k, round(sum(CASE WHEN k = 0 THEN CAST(v AS DOUBLE) WHEN x >> (6 - CAST(floor(log2(k)) AS INTEGER)) <> k - (1 << CAST(floor(log2(k)) AS INTEGER)) THEN 0 WHEN (x >> (5 - CAST(floor(log2(k)) AS INTEGER))) & 1 = 0 THEN v ELSE -CAST(v AS DOUBLE) END), 4) + 0.0 AS val FROM e, l GROUP BY ALL"
 add("dwt_embedding", dwt_embedding, EMBED_SQL.replace("log2(k)", "log2(greatest(k, 1))"))
-add("fn_array_transform", lambda s, d: table(s, d, "embeddings").select("vec_id", F.posexplode(forms.haar_array(F.transform("embedding", lambda x: x.cast("double")), 6)).alias("k", "val")).withColumn("val", F.round("val", 4)), SQL["dwt_embedding"])
+add("fn_array_transform", lambda s, d: table(s, d, "embeddings").select("vec_id", F.posexplode(forms.haar_array(F.transform("embedding", lambda x: x.cast("double")), 6)).alias("k", "val")).withColumn("val", F.round("val", 4) + 0.0), SQL["dwt_embedding"])
 
 # --- aggregations -------------------------------------------------------------------------------------------------
 add("agg_hash", lambda s, d: hour(s, d).groupBy("lev0").agg(F.sum("val").alias("s"), F.count("*").alias("n"), F.max(F.abs("val")).alias("top")), f"{H} SELECT lev0, CAST(sum(val) AS BIGINT) AS s, count(*) AS n, max(abs(val)) AS top FROM h GROUP BY lev0")
