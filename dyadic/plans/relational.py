@@ -218,7 +218,7 @@ def grouped(kind: str):
 
 for _key, _kind, _text in (("agg_grouping_sets", "sets", "GROUPING SETS ((x0), (x1), ())"), ("agg_cube_marginals", "cube", "CUBE (x0, x1)"), ("agg_rollup_marginals", "rollup", "ROLLUP (x0, x1)")):
     add(_key, grouped(_kind), f"SELECT coalesce(x0, -1) AS x0, coalesce(x1, -1) AS x1, grouping_id(x0, x1) AS g, CAST(sum(v) AS BIGINT) AS s FROM ({CELLS_SQL['c_2d_sq']}) q GROUP BY {_text}")
-add("agg_pivot_levels", lambda s, d: forms.standard(load(s, d, "c_2d"), SPECS["c_2d"]).where("lev0 > 0").groupBy("lev0").pivot("lev1", [1, 2, 3]).agg(F.sum(F.abs("val"))).select("lev0", F.col("1").alias("l1"), F.col("2").alias("l2"), F.col("3").alias("l3")), f"SELECT lev0, CAST(sum(abs(val)) FILTER (lev1 = 1) AS BIGINT) AS l1, CAST(sum(abs(val)) FILTER (lev1 = 2) AS BIGINT) AS l2, CAST(sum(abs(val)) FILTER (lev1 = 3) AS BIGINT) AS l3 FROM ({T['c_2d']}) t WHERE lev0 > 0 GROUP BY lev0")
+add("agg_pivot_levels", lambda s, d: forms.standard(load(s, d, "c_2d"), SPECS["c_2d"]).where("lev0 > 0").groupBy("lev0").pivot("lev1", [1, 2, 3]).agg(F.sum(F.abs("val"))).select("lev0", *[F.coalesce(F.col(str(i)), F.lit(0).cast("bigint")).alias(f"l{i}") for i in (1, 2, 3)]), f"SELECT lev0, CAST(coalesce(sum(abs(val)) FILTER (lev1 = 1), 0) AS BIGINT) AS l1, CAST(coalesce(sum(abs(val)) FILTER (lev1 = 2), 0) AS BIGINT) AS l2, CAST(coalesce(sum(abs(val)) FILTER (lev1 = 3), 0) AS BIGINT) AS l3 FROM ({T['c_2d']}) t WHERE lev0 > 0 GROUP BY lev0")
 add("agg_stats", lambda s, d: hour(s, d).where("lev0 > 0 AND lev0 < 8").groupBy("lev0").agg(F.round(F.stddev("val"), 6).alias("sd"), F.round(F.corr("pos0", "val"), 6).alias("r"), F.round(F.avg("val"), 6).alias("mean"), F.expr("percentile(val, 0.5)").alias("mid")), f"{H} SELECT lev0, round(stddev(val), 6) AS sd, round(corr(pos0, val), 6) AS r, round(avg(val), 6) AS mean, quantile_cont(val, 0.5) AS mid FROM h WHERE lev0 > 0 AND lev0 < 8 GROUP BY lev0")
 add("agg_approx_distinct", lambda s, d: table(s, d, "events").groupBy(address.shr(cells.by_hour("ts", "2024-01-01"), 5).alias("node")).agg(F.approx_count_distinct("user_id", 0.02).alias("users")))
 
@@ -238,7 +238,7 @@ def _per_level(df: DataFrame, kind: str) -> DataFrame:
     run = w.rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return {
         "energy": lambda: df.select("lev0", "pos0", F.sum(F.col("val") * F.col("val")).over(run).alias("s")),
-        "lag": lambda: df.select("lev0", "pos0", (F.col("val") - F.lag("val").over(w)).alias("before"), F.lead("val").over(w).alias("after")),
+        "lag": lambda: df.select("lev0", "pos0", (F.col("val") - F.lag("val", 1, 0).over(w)).alias("before"), F.lead("val", 1, 0).over(w).alias("after")),
         "ntile": lambda: df.select("lev0", "pos0", F.ntile(4).over(w).alias("part"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd")),
         "ends": lambda: df.select("lev0", "pos0", F.first("val").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("head"), F.last("val").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("tail")),
     }[kind]()
@@ -246,7 +246,7 @@ def _per_level(df: DataFrame, kind: str) -> DataFrame:
 
 _p = "PARTITION BY lev0 ORDER BY pos0"
 add("win_cume_energy", lambda s, d: _per_level(hour(s, d), "energy"), f"{H} SELECT lev0, pos0, CAST(sum(val * val) OVER ({_p} ROWS UNBOUNDED PRECEDING) AS BIGINT) AS s FROM h")
-add("win_lag_siblings", lambda s, d: _per_level(hour(s, d), "lag"), f"{H} SELECT lev0, pos0, val - lag(val) OVER ({_p}) AS before, lead(val) OVER ({_p}) AS after FROM h")
+add("win_lag_siblings", lambda s, d: _per_level(hour(s, d), "lag"), f"{H} SELECT lev0, pos0, val - lag(val, 1, 0) OVER ({_p}) AS before, lead(val, 1, 0) OVER ({_p}) AS after FROM h")
 add("win_ntile", lambda s, d: _per_level(hour(s, d), "ntile"), f"{H} SELECT lev0, pos0, ntile(4) OVER ({_p}) AS part, round(percent_rank() OVER ({_p}), 6) AS pr, round(cume_dist() OVER ({_p}), 6) AS cd FROM h")
 add("win_first_last", lambda s, d: _per_level(hour(s, d), "ends"), f"{H} SELECT lev0, pos0, first(val) OVER ({_p} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS head, last(val) OVER ({_p} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS tail FROM h")
 
@@ -285,11 +285,11 @@ for _key, _text in (("union", "UNION"), ("intersect", "INTERSECT"), ("except", "
 
 # --- functions ----------------------------------------------------------------------------------------------------
 add("fn_math", lambda s, d: hour(s, d).select("lev0", "pos0", F.pmod("val", F.lit(7)).alias("m"), F.signum(F.col("val").cast("double")).alias("sg"), F.round(F.sqrt(F.abs("val").cast("double")), 6).alias("root"), F.shiftright("pos0", 1).alias("up"), F.round(F.pow(F.lit(2.0), -F.col("lev0")), 6).alias("scale")), f"{H} SELECT lev0, pos0, ((val % 7) + 7) % 7 AS m, CAST(sign(val) AS DOUBLE) AS sg, round(sqrt(abs(val)), 6) AS root, pos0 >> 1 AS up, round(pow(2, -lev0), 6) AS scale FROM h")
-add("fn_date", lambda s, d: table(s, d, "orders").select("o_orderkey", F.date_trunc("month", "o_orderdate").cast("date").alias("m"), cells.by_month("o_orderdate", 1995).alias("month"), F.datediff("o_orderdate", F.lit("1995-01-01")).alias("day"), F.quarter("o_orderdate").alias("q")), "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS month, CAST(date_diff('day', TIMESTAMP '1995-01-01', o_orderdate) AS INTEGER) AS day, CAST(quarter(o_orderdate) AS INTEGER) AS q FROM orders")
+add("fn_date", lambda s, d: table(s, d, "orders").select("o_orderkey", F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("m"), cells.by_month("o_orderdate", 1995).alias("month"), F.datediff("o_orderdate", F.lit("1995-01-01")).alias("day"), F.quarter("o_orderdate").alias("q")), "SELECT o_orderkey, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS m, (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS month, CAST(date_diff('day', TIMESTAMP '1995-01-01', o_orderdate) AS INTEGER) AS day, CAST(quarter(o_orderdate) AS INTEGER) AS q FROM orders")
 add("fn_string", lambda s, d: table(s, d, "part").select("p_partkey", F.regexp_extract("p_brand", r"(\d+)", 1).alias("code"), F.upper(F.substring("p_type", 1, 3)).alias("t"), F.concat_ws("-", "p_brand", F.col("p_size").cast("string")).alias("tag"), F.size(F.split("p_name", " ")).alias("n")), r"SELECT p_partkey, regexp_extract(p_brand, '(\d+)', 1) AS code, upper(substr(p_type, 1, 3)) AS t, p_brand || '-' || p_size AS tag, CAST(len(string_split(p_name, ' ')) AS INTEGER) AS n FROM part")
 add("fn_json", lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k"), F.from_json("props", "k string")["k"].alias("k2")), "SELECT event_id, json_extract_string(props, '$.k') AS k, json_extract_string(props, '$.k') AS k2 FROM events")
 add("fn_array", lambda s, d: load(s, d, "v_hour").select("x0", F.transform(F.sequence(F.lit(1), F.lit(10)), lambda j: address.shr(F.col("x0"), j)).alias("p")).select("x0", F.aggregate("p", F.lit(0).cast("bigint"), lambda a, x: a + x).alias("s"), F.element_at("p", 3).alias("third"), F.size(F.array_distinct("p")).alias("n"), F.array_max(F.slice("p", 2, 3)).alias("top")), f"SELECT x0, CAST(list_sum(p) AS BIGINT) AS s, p[3] AS third, CAST(len(list_distinct(p)) AS INTEGER) AS n, list_max(p[2:4]) AS top FROM (SELECT x0, [x0 >> j FOR j IN range(1, 11)] AS p FROM ({CELLS_SQL['v_hour']}) q)")
-add("fn_map", lambda s, d: tiles.pack(hour(s, d), HOUR).select("band0", "tpos0", F.map_from_entries("coef").alias("m")).select("band0", "tpos0", F.size(F.map_keys("m")).alias("n"), F.element_at("m", F.lit(1).cast("bigint")).alias("top")), f"{H}, t AS (SELECT *, {_oracles.band_sql('lev0', 'pos0', 3, 10)[0]} AS band0, {_oracles.band_sql('lev0', 'pos0', 3, 10)[1]} AS tpos0, {_oracles.band_sql('lev0', 'pos0', 3, 10)[2]} AS slot FROM h) SELECT band0, tpos0, CAST(count(*) AS INTEGER) AS n, max(val) FILTER (slot = 1) AS top FROM t GROUP BY band0, tpos0")
+add("fn_map", lambda s, d: tiles.pack(hour(s, d), HOUR).select("band0", "tpos0", F.map_from_entries("coef").alias("m")).select("band0", "tpos0", F.size(F.map_keys("m")).alias("n"), F.coalesce(F.try_element_at("m", F.lit(1).cast("bigint")), F.lit(0).cast("bigint")).alias("top")), f"{H}, t AS (SELECT *, {_oracles.band_sql('lev0', 'pos0', 3, 10)[0]} AS band0, {_oracles.band_sql('lev0', 'pos0', 3, 10)[1]} AS tpos0, {_oracles.band_sql('lev0', 'pos0', 3, 10)[2]} AS slot FROM h) SELECT band0, tpos0, CAST(count(*) AS INTEGER) AS n, coalesce(max(val) FILTER (slot = 1), 0) AS top FROM t GROUP BY band0, tpos0")
 add("fn_decimal", lambda s, d: forms.standard(load(s, d, "v_day").withColumn("v", F.col("v").cast("decimal(38,0)")), SPECS["v_day"]).withColumn("val", F.col("val").cast("bigint")), T["v_day"])
 add("fn_interval", lambda s, d: hour(s, d).where("lev0 > 0").select("lev0", "pos0", F.expr("timestampadd(HOUR, cast(shiftleft(pos0, lev0) as int), TIMESTAMP_NTZ '2024-01-01 00:00:00')").cast("string").alias("begins")), f"{H} SELECT lev0, pos0, strftime(TIMESTAMP '2024-01-01' + to_hours(CAST(pos0 << CAST(abs(lev0) AS INTEGER) AS BIGINT)), '%Y-%m-%d %H:%M:%S') AS begins FROM h WHERE lev0 > 0")
 
@@ -311,10 +311,10 @@ def udf_haar(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     udfs.register(spark)
     table(spark, sf_dir, "embeddings").createOrReplaceTempView("haar_vectors")
-    return spark.sql("SELECT vec_id, posexplode(ihaar_array(haar_array(transform(embedding, x -> cast(x as double))))) AS (k, val) FROM haar_vectors").withColumn("val", F.round("val", 4))
+    return spark.sql("SELECT vec_id, posexplode(ihaar_array(haar_array(transform(embedding, x -> cast(x as double))))) AS (k, val) FROM haar_vectors").withColumn("val", F.round("val", 4) + 0.0)
 
 
-add("udf_haar", udf_haar, "SELECT vec_id, unnest(range(64)) AS k, round(unnest(CAST(embedding AS DOUBLE[])), 4) AS val FROM embeddings")
+add("udf_haar", udf_haar, "SELECT vec_id, unnest(range(64)) AS k, round(unnest(CAST(embedding AS DOUBLE[])), 4) + 0.0 AS val FROM embeddings")
 _LOCAL = _oracles.standard("SELECT 0 AS x0, 0 AS x1, 0 AS v", SPECS["c_2d_sq"].grown(0, 2).grown(1, 2)).replace("(SELECT 0 AS x0, 0 AS x1, 0 AS v) c", f"(SELECT x0 >> 2 AS k0, x1 >> 2 AS k1, x0 % 4 AS x0, x1 % 4 AS x1, v FROM ({CELLS_SQL['c_2d_sq']}) q) c").replace("SELECT l0.lev", "SELECT c.k0 AS k0, c.k1 AS k1, l0.lev", 1)
 add("udaf_haar_cube", lambda s, d: bulk.chunk_standard(load(s, d, "c_2d_sq"), [2, 2]), _LOCAL)
 
