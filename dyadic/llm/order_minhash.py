@@ -35,7 +35,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import checkpointed, fresh_folder, map_blocks, utf8_buffer
+from dyadic.llm.common import fresh_folder, map_blocks, utf8_buffer
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -173,32 +173,57 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
     return map_blocks(docs.where(F.col("doc_id").isNotNull()), ["doc_id", "text"], schema, make, max_bytes=BLOCK_BYTES)
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """(node, label) of all nodes of the edges (a, b): label is the least node of the component.
+def _written(df: DataFrame, path: str) -> DataFrame:
+    """Cuts the lineage by a table in the shared folder: small results are few files, so the next step has few tasks."""
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def merge_labels(labels: DataFrame, edges: DataFrame, folder: str) -> DataFrame:
+    """Labels (node, label) after the edges (a, b) join their nodes' components; ``labels`` has every node of the edges.
 
-    Every node goes to its least neighbour, and from there two jumps on along
-    the same map; then the edges are contracted. A star is done in one round, a
-    chain shrinks to a quarter in each; each round is checkpointed.
+    Nodes hook to the neighbour of least hash, or stay if their own is less, and go one jump
+    on; then the edges are contracted. The hash differs by round, so the edges
+    that remain shrink by a constant factor in expectation, in chains of rising ids too.
+    A label is some node of its component.
     """
-    left = checkpointed(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct())
-    labels = None
-    while True:
-        ends = F.array(F.struct(F.col("a").alias("node"), F.col("b").alias("other")), F.struct(F.col("b").alias("node"), F.col("a").alias("other")))
-        near = checkpointed(left.select(F.inline(ends)).groupBy("node").agg(F.min("other").alias("other")).select("node", F.least("node", "other").alias("near")))
-        for _ in range(2):  # jumps: chains go to a quarter
-            far = near.select(F.col("node").alias("near"), F.col("near").alias("far"))
-            near = near.join(far, "near").select("node", F.col("far").alias("near"))
-        near = checkpointed(near)
-        if labels is None:
-            labels = near.withColumnRenamed("near", "label")
-        else:
-            step = near.withColumnRenamed("node", "label")
-            labels = labels.join(step, "label", "left").select("node", F.coalesce("near", "label").alias("label"))
+    if edges.isEmpty():
+        return labels
+
+    def contracted(left: DataFrame, step: DataFrame) -> DataFrame:
         for end in ("a", "b"):
-            left = left.join(near.withColumnRenamed("node", end), end).drop(end).withColumnRenamed("near", end)
-        left = checkpointed(left.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct())
-        if not left.limit(1).count():
-            return checkpointed(labels)
+            left = left.join(step.select(F.col("node").alias(end), F.col("label").alias("to")), end).drop(end).withColumnRenamed("to", end)
+        return left.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
+
+    left = _written(contracted(edges.select("a", "b"), labels), f"{folder}/left-0")
+    turn = 0
+    while not left.isEmpty():
+        ranked = lambda c: F.struct(F.xxhash64(F.lit(turn), c).alias("rank"), F.col(c).alias("to"))  # noqa: E731, B023
+        ends = F.array(F.struct(F.col("a").alias("node"), ranked("b").alias("other")), F.struct(F.col("b").alias("node"), ranked("a").alias("other")))
+        least = left.select(F.inline(ends)).groupBy("node").agg(F.min("other").alias("other"))
+        near = _written(least.select("node", F.least("other", ranked("node"))["to"].alias("label")), f"{folder}/near-{turn}")
+        far = near.select(F.col("node").alias("label"), F.col("label").alias("far"))
+        hop = _written(near.join(far, "label").select("node", F.col("far").alias("label")), f"{folder}/hop-{turn}")
+        step = hop.select(F.col("node").alias("label"), F.col("label").alias("to"))
+        labels = _written(labels.join(step, "label", "left").select("node", F.coalesce("to", "label").alias("label")), f"{folder}/labels-{turn}")
+        turn += 1
+        left = _written(contracted(left, hop), f"{folder}/left-{turn}")
+    return labels
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """(node, label) of all nodes of the edges (a, b): label is the least node of the component."""
+    folder = fresh_folder(edges.sparkSession, "components")
+    edges = _written(edges.select("a", "b"), f"{folder}/edges")
+    nodes = edges.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    alone = _written(nodes.select("node", F.col("node").alias("label")), f"{folder}/alone")
+    return _least(merge_labels(alone, edges, folder))
+
+
+def _least(labels: DataFrame) -> DataFrame:
+    """The same components labelled by their least node."""
+    low = labels.groupBy("label").agg(F.min("node").alias("low"))
+    return labels.join(low, "label").select("node", F.col("low").alias("label"))
 
 
 def _verified(spark: SparkSession, pairs: DataFrame, words: DataFrame) -> DataFrame:
@@ -279,34 +304,28 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     popular = met.groupBy("doc_id").agg(F.sum("size").alias("shared"))
     met.join(popular, "doc_id").write.parquet(f"{folder}/buckets")
     buckets = spark.read.parquet(f"{folder}/buckets")
-    _words(docs, buckets.select("doc_id").distinct()).dropDuplicates(["doc_id"]).write.parquet(f"{folder}/words")
+    labels = _written(buckets.select(F.col("doc_id").alias("node")).distinct().withColumn("label", F.col("node")), f"{folder}/alone")
+    _words(docs, labels.select(F.col("node").alias("doc_id"))).dropDuplicates(["doc_id"]).write.parquet(f"{folder}/words")
     words = spark.read.parquet(f"{folder}/words")
-    paths: dict[str, list[str]] = {"tested": [], "links": []}
-    labels = None
+    tested: list[str] = []
     for turn in range(ROUNDS):
-        if labels is None:
-            inside = buckets.withColumn("label", F.col("doc_id"))
+        inside = buckets.join(labels.withColumnRenamed("node", "doc_id"), "doc_id")
+        if turn == 0:
             pairs = _star(inside, turn).distinct()
         else:  # only buckets that still hold several components
-            inside = buckets.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("label", F.coalesce("label", "doc_id"))
             split = inside.groupBy("band", "key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("band", "key")
             inside = inside.join(split, ["band", "key"])
             pairs = _small(inside) if turn == 1 else _star(inside.where(F.col("size") > SMALL), turn)
-            pairs = pairs.distinct().join(spark.read.parquet(*paths["tested"]), ["a", "b"], "left_anti")
-        pairs.write.parquet(f"{folder}/tested-{turn}")
-        paths["tested"].append(f"{folder}/tested-{turn}")
-        _verified(spark, spark.read.schema("a bigint, b bigint").parquet(f"{folder}/tested-{turn}"), words).write.parquet(f"{folder}/links-{turn}")
-        paths["links"].append(f"{folder}/links-{turn}")
-        new = spark.read.schema("a bigint, b bigint").parquet(f"{folder}/links-{turn}").limit(1).count()
-        if new:
-            labels = components(spark.read.schema("a bigint, b bigint").parquet(*paths["links"]))
-        elif turn != 1:
-            break
-        if labels is None:
-            break
-    if labels is None:
-        return member.select("doc_id", F.col("rep").alias("class_id"), "n_words")
-    label = labels.select(F.col("node").alias("rep"), "label")
+            pairs = pairs.distinct().join(spark.read.parquet(*tested), ["a", "b"], "left_anti")
+        pairs = _written(pairs, f"{folder}/tested-{turn}")
+        tested.append(f"{folder}/tested-{turn}")
+        links = _written(_verified(spark, pairs, words), f"{folder}/links-{turn}")
+        if links.isEmpty():
+            if turn != 1:
+                break
+        else:
+            labels = merge_labels(labels, links, f"{folder}/round-{turn}")
+    label = _least(labels).select(F.col("node").alias("rep"), "label")
     return member.join(label, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("class_id"), "n_words")
 
 
