@@ -7,13 +7,13 @@ stretches in equal order: an edit-sensitive candidate key.
 
 Equal word sequences are one class at once, whatever their number; only one
 representative of each goes on. In a bucket of equal sketches nobody meets
-everybody: each member meets a few leaders (the least and greatest id, one by a
+everybody: each member first meets a few leaders (the least and greatest id, one by a
 hash, and the hub, the member whose sketches are shared most), if their sketches
 agree in ``AGREE`` bands. Buckets that still hold several components are then
-compared in full if they have at most ``SMALL`` members; larger ones go through
-further stars with other leaders. A hub with unlike spokes and groups of thousands
-stay linear; what a large group of mutually unlike members can lose is a link
-between two of them that no leader shares. Candidates are verified whole: the matched k-mers inside a diagonal band
+compared in full: those of at most ``SMALL`` members first, larger ones after a
+further star, in blocks of members. Groups of thousands of copies stay linear, as
+they are one component by then; of a large bucket of mutually unlike members all
+pairs are compared, so no link depends on who leads. Candidates are verified whole: the matched k-mers inside a diagonal band
 are chained in order (a longest increasing chain), and matched / (all - matched)
 must reach ``SIMILARITY``; a copy with moved passages passes by the plain
 Jaccard similarity of its shingles. Classes are the connected components.
@@ -46,7 +46,9 @@ BLOCK_BYTES = 1 << 20
 AGREE = 2
 #: Buckets of at most so many members are compared in full, if the stars leave them in several components.
 SMALL = 24
-#: Rounds: the first stars, the small buckets, then further stars in the large ones.
+#: Larger buckets are compared in blocks of about so many members, each with the whole bucket.
+BLOCK_MEMBERS = 256
+#: Rounds, all of them always run: the first stars, the small buckets in full, further stars in the large ones, the large ones in full.
 ROUNDS = 4
 #: Ids that are broadcast to find the candidates' texts again; beyond it the join is shuffled.
 FILTER_ROWS = 2_000_000
@@ -287,6 +289,16 @@ def _small(inside: DataFrame) -> DataFrame:
     return lists.select(F.inline(F.flatten(F.transform("all", other))))
 
 
+def _large(inside: DataFrame) -> DataFrame:
+    """(a, b): all pairs of different components in larger buckets: a block of members meets the whole bucket, each block apart."""
+    some = inside.where(F.col("size") > SMALL)
+    blocks = F.ceil(F.col("size") / BLOCK_MEMBERS).cast("int")
+    left = some.select("band", "key", F.pmod(F.hash("doc_id"), blocks).alias("block"), F.col("doc_id").alias("a"), F.col("label").alias("label_a"), F.col("bands").alias("bands_a"))
+    right = some.select("band", "key", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("block"), F.col("doc_id").alias("b"), F.col("label").alias("label_b"), F.col("bands").alias("bands_b"))
+    both = left.join(right, ["band", "key", "block"]).where((F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")))
+    return both.where(_agreeing(F.col("bands_a"), F.col("bands_b")) >= AGREE).select("a", "b")
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, class_id, n_words) of every row with an id: the class is its least document id."""
     spark = docs.sparkSession
@@ -315,15 +327,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         else:  # only buckets that still hold several components
             split = inside.groupBy("band", "key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("band", "key")
             inside = inside.join(split, ["band", "key"])
-            pairs = _small(inside) if turn == 1 else _star(inside.where(F.col("size") > SMALL), turn)
+            pairs = _small(inside) if turn == 1 else _star(inside.where(F.col("size") > SMALL), turn) if turn == 2 else _large(inside)
             pairs = pairs.distinct().join(spark.read.parquet(*tested), ["a", "b"], "left_anti")
         pairs = _written(pairs, f"{folder}/tested-{turn}")
         tested.append(f"{folder}/tested-{turn}")
         links = _written(_verified(spark, pairs, words), f"{folder}/links-{turn}")
-        if links.isEmpty():
-            if turn != 1:
-                break
-        else:
+        if not links.isEmpty():
             labels = merge_labels(labels, links, f"{folder}/round-{turn}")
     label = _least(labels).select(F.col("node").alias("rep"), "label")
     return member.join(label, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("class_id"), "n_words")

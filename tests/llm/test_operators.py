@@ -198,3 +198,19 @@ def test_pipeline(spark, tmp_path):
     out = {r["doc_id"] for r in corpus_pipeline.run(spark, str(tmp_path)).collect()}
     assert out >= set(range(60)) - {0} and 101 not in out and 102 not in out
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language_id", "line_dedup", "near_dedup", "decontamination", "byte_bpe"]
+
+
+def test_links_do_not_depend_on_leaders(spark, monkeypatch):
+    """Without any leader, and with all buckets of three and more as large ones in several blocks, the classes are whole."""
+    r = np.random.default_rng(3)
+    word = lambda n: [f"w{x}" for x in r.integers(0, 10**6, n)]
+    shared, rows = word(70), []
+    for i in range(15):
+        own = word(70)
+        rows += [(3 * i + k, " ".join(shared + own + word(3 * k))) for k in range(3)]
+    nobody = lambda inside, turn: inside.selectExpr("doc_id as a", "doc_id as b").where("false")
+    monkeypatch.setattr(order_minhash, "_star", nobody)
+    monkeypatch.setattr(order_minhash, "SMALL", 2)
+    monkeypatch.setattr(order_minhash, "BLOCK_MEMBERS", 4, raising=False)
+    got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {i: i - i % 3 for i in range(45)}
