@@ -2,14 +2,17 @@
 
 The k-mers are shingles of five words, labelled with their occurrence number in
 the document. Each of ``BANDS`` sketches takes the ``PICKS`` least k-mers under
-its own hash and keeps them in text order, so equal sketches point to equal
-stretches in equal order: an edit-sensitive candidate key.
+its own hash. In text order they are an edit-sensitive key (``Sketcher.keys``);
+candidates share them as a set, in whatever order (``Sketcher.sets``), which finds
+every pair that the ordered key finds, and moved passages too. A text with repeated
+shingles has the sets of its shingles without labels as well, so that it meets
+texts with other numbers of repeats. Order counts when candidates are verified.
 
 Equal word sequences are one class at once, whatever their number; only one
 representative of each goes on. In a bucket of equal sketches nobody meets
 everybody: each member first meets a few leaders (the least and greatest id, one by a
-hash, and the hub, the member whose sketches are shared most), if their sketches
-agree in ``AGREE`` bands. Buckets that still hold several components are then
+hash, and the hub, the member whose sketches are shared most). One shared sketch
+makes a candidate, unless the numbers of shingles alone rule the pair out. Buckets that still hold several components are then
 compared in full: those of at most ``SMALL`` members first, larger ones after a
 further star, in blocks of members. Groups of thousands of copies stay linear, as
 they are one component by then; of a large bucket of mutually unlike members all
@@ -42,8 +45,6 @@ SIMILARITY = 0.8
 PICKS = 3
 BANDS = 18
 BLOCK_BYTES = 1 << 20
-#: A pair is a candidate if its sketches agree in so many bands: at similarity 0.8 that leaves out 6 pairs in 100,000.
-AGREE = 2
 #: Buckets of at most so many members are compared in full, if the stars leave them in several components.
 SMALL = 24
 #: Larger buckets are compared in blocks of about so many members, each with the whole bucket.
@@ -102,6 +103,31 @@ class Sketcher:
             out = wordarrays.mixed(out * np.uint64(0xD6E8FEB86659FD93) + kmers[least[:, k]])
         return out.view(np.int64)
 
+    def sets(self, kmers: np.ndarray) -> np.ndarray:
+        """Keys of the least k-mers of each band as sets: equal wherever the ordered keys are.
+
+        Two texts miss each other with (1 - C(c, 3) / C(u, 3)) ** 18 for c common of u k-mers: at
+        similarity 0.8 3 in 1,000,000 of long texts, 1 in 10,000 where it is 4 of 5.
+        """
+        ranked = kmers[None, :] * self.factors[:, None]
+        n = min(self.picks, len(kmers))
+        least = np.sort(np.partition(ranked, n - 1, axis=1)[:, :n], axis=1)
+        out = self.salt.copy()
+        for k in range(n):
+            out = wordarrays.mixed(out * np.uint64(0xD6E8FEB86659FD93) + least[:, k])
+        return out.view(np.int64)
+
+
+def candidate_keys(sketcher: Sketcher, words: np.ndarray) -> tuple[np.ndarray, int, int]:
+    """A text's bucket keys, and its numbers of shingles and of different ones."""
+    plain = shingles(words)
+    marked = labelled(plain)
+    keys = sketcher.sets(marked)
+    if marked is plain:  # none is repeated
+        return keys, len(plain), len(plain)
+    single = np.unique(plain)
+    return np.unique(np.concatenate([keys, sketcher.sets(single)])), len(plain), len(single)
+
 
 def increasing_chain(values: list[int]) -> int:
     """Length of the longest increasing subsequence."""
@@ -141,8 +167,8 @@ def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float
 
 
 def sketch_documents(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_words, k1, k2, bands): the 128-bit key of the word sequence, and the band keys."""
-    schema = "doc_id bigint, n_words bigint, k1 bigint, k2 bigint, bands array<bigint>"
+    """(doc_id, n_words, k1, k2, n_all, n_set, bands): the 128-bit key of the word sequence, the numbers of shingles and of different ones, and the bucket keys."""
+    schema = "doc_id bigint, n_words bigint, k1 bigint, k2 bigint, n_all bigint, n_set bigint, bands array<bigint>"
 
     def make():
         sketcher = Sketcher()
@@ -156,6 +182,7 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
             k2 = wordarrays.span_hashes(second, before[:-1], before[1:])
             small = (hashes & np.uint64(0xFFFFFFFF)).astype("<u4")
             bands, sizes = [], []
+            n_all, n_set = np.zeros(len(n), np.int64), np.zeros(len(n), np.int64)
             for d, (lo, hi) in enumerate(zip(before[:-1].tolist(), before[1:].tolist(), strict=True)):
                 if lo == hi:  # no words: the key is of the text itself
                     text = raw[offsets[d] : offsets[d + 1]].tobytes().strip()
@@ -164,11 +191,11 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
                     k1[d], k2[d] = both
                     sizes.append(0)
                     continue
-                keys = sketcher.keys(labelled(shingles(small[lo:hi])))
+                keys, n_all[d], n_set[d] = candidate_keys(sketcher, small[lo:hi])
                 bands.append(keys)
                 sizes.append(len(keys))
             listed = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(np.concatenate(bands) if bands else np.zeros(0, np.int64), pa.int64()))
-            return pa.RecordBatch.from_arrays([block.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), listed], ["doc_id", "n_words", "k1", "k2", "bands"])
+            return pa.RecordBatch.from_arrays([block.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(k1.view(np.int64)), pa.array(k2.view(np.int64)), pa.array(n_all), pa.array(n_set), listed], ["doc_id", "n_words", "k1", "k2", "n_all", "n_set", "bands"])
 
         return work
 
@@ -262,30 +289,30 @@ def _words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return map_blocks(some, ["doc_id", "text"], "doc_id bigint, words binary", make, max_bytes=BLOCK_BYTES)
 
 
-def _agreeing(a: Column, b: Column) -> Column:
-    """Number of bands in which two documents' sketches are equal."""
-    return F.aggregate(F.zip_with(a, b, lambda x, y: (x == y).cast("int")), F.lit(0), lambda n, x: n + x)
+def _possible(all_a: Column, set_a: Column, all_b: Column, set_b: Column) -> Column:
+    """Whether two texts' numbers of shingles leave room for the limit: common / all is at most least / greatest."""
+    return (F.least(all_a, all_b) >= SIMILARITY * F.greatest(all_a, all_b)) | (F.least(set_a, set_b) >= SIMILARITY * F.greatest(set_a, set_b))
 
 
 def _star(inside: DataFrame, turn: int) -> DataFrame:
-    """(a, b): each member of a bucket with its leaders, if they agree in ``AGREE`` bands; ``inside`` has doc_id, band, key, shared, label, bands."""
-    one = F.struct("doc_id", "label", "bands")
-    any_id = F.xxhash64(F.lit(turn), "band", "doc_id")
+    """(a, b): each member of a bucket with its leaders, if their sizes allow it; ``inside`` has doc_id, key, size, shared, label, n_all, n_set."""
+    one = F.struct("doc_id", "label", "n_all", "n_set")
+    any_id = F.xxhash64(F.lit(turn), "key", "doc_id")
     if turn == 0:
         chosen = [F.min_by(one, "doc_id"), F.max_by(one, "doc_id"), F.max_by(one, F.struct("shared", -F.col("doc_id"))), F.min_by(one, any_id)]
     else:
         chosen = [F.min_by(one, any_id), F.max_by(one, any_id), F.max_by(one, F.struct("label", "shared")), F.min_by(one, F.struct("label", -F.col("shared")))]
-    leaders = inside.groupBy("band", "key").agg(F.array_distinct(F.array(*chosen)).alias("leaders"))
-    met = F.filter("leaders", lambda x: (x["doc_id"] != F.col("doc_id")) & (x["label"] != F.col("label")) & (_agreeing(x["bands"], F.col("bands")) >= AGREE))
-    pairs = inside.join(leaders, ["band", "key"]).select("doc_id", F.explode(F.transform(met, lambda x: x["doc_id"])).alias("lead"))
+    leaders = inside.groupBy("key").agg(F.array_distinct(F.array(*chosen)).alias("leaders"))
+    met = F.filter("leaders", lambda x: (x["doc_id"] != F.col("doc_id")) & (x["label"] != F.col("label")) & _possible(x["n_all"], x["n_set"], F.col("n_all"), F.col("n_set")))
+    pairs = inside.join(leaders, "key").select("doc_id", F.explode(F.transform(met, lambda x: x["doc_id"])).alias("lead"))
     return pairs.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b"))
 
 
 def _small(inside: DataFrame) -> DataFrame:
     """(a, b): all pairs of different components in buckets of at most ``SMALL`` members: a fixed number a member."""
-    one = F.struct("doc_id", "label", "bands")
-    lists = inside.where(F.col("size") <= SMALL).groupBy("band", "key").agg(F.sort_array(F.collect_list(one)).alias("all"))
-    other = lambda x: F.transform(F.filter("all", lambda y: (y["doc_id"] > x["doc_id"]) & (y["label"] != x["label"]) & (_agreeing(x["bands"], y["bands"]) >= AGREE)), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b")))
+    one = F.struct("doc_id", "label", "n_all", "n_set")
+    lists = inside.where(F.col("size") <= SMALL).groupBy("key").agg(F.sort_array(F.collect_list(one)).alias("all"))
+    other = lambda x: F.transform(F.filter("all", lambda y: (y["doc_id"] > x["doc_id"]) & (y["label"] != x["label"]) & _possible(x["n_all"], x["n_set"], y["n_all"], y["n_set"])), lambda y: F.struct(x["doc_id"].alias("a"), y["doc_id"].alias("b")))
     return lists.select(F.inline(F.flatten(F.transform("all", other))))
 
 
@@ -293,10 +320,11 @@ def _large(inside: DataFrame) -> DataFrame:
     """(a, b): all pairs of different components in larger buckets: a block of members meets the whole bucket, each block apart."""
     some = inside.where(F.col("size") > SMALL)
     blocks = F.ceil(F.col("size") / BLOCK_MEMBERS).cast("int")
-    left = some.select("band", "key", F.pmod(F.hash("doc_id"), blocks).alias("block"), F.col("doc_id").alias("a"), F.col("label").alias("label_a"), F.col("bands").alias("bands_a"))
-    right = some.select("band", "key", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("block"), F.col("doc_id").alias("b"), F.col("label").alias("label_b"), F.col("bands").alias("bands_b"))
-    both = left.join(right, ["band", "key", "block"]).where((F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")))
-    return both.where(_agreeing(F.col("bands_a"), F.col("bands_b")) >= AGREE).select("a", "b")
+    side = lambda x: [F.col(c).alias(f"{c}_{x}") for c in ("label", "n_all", "n_set")]
+    left = some.select("key", F.pmod(F.hash("doc_id"), blocks).alias("block"), F.col("doc_id").alias("a"), *side("a"))
+    right = some.select("key", F.explode(F.sequence(F.lit(0), blocks - 1)).alias("block"), F.col("doc_id").alias("b"), *side("b"))
+    both = left.join(right, ["key", "block"]).where((F.col("a") < F.col("b")) & (F.col("label_a") != F.col("label_b")))
+    return both.where(_possible(*map(F.col, ("n_all_a", "n_set_a", "n_all_b", "n_set_b")))).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -306,12 +334,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     sketch_documents(docs).write.parquet(f"{folder}/all")
     sketch = spark.read.parquet(f"{folder}/all")
     same = ["k1", "k2", "n_words"]
-    reps = sketch.groupBy(*same).agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"))
-    member = sketch.select("doc_id", *same).join(reps.drop("bands"), same).select("doc_id", "n_words", "rep")
-    chosen = reps.where(F.size("bands") > 0).select(F.col("rep").alias("doc_id"), "bands")
-    spread = chosen.select("doc_id", "bands", F.posexplode("bands").alias("band", "key"))
-    sizes = spread.groupBy("band", "key").agg(F.count("*").alias("size")).where("size > 1")
-    spread.join(sizes, ["band", "key"]).write.parquet(f"{folder}/met")
+    reps = sketch.groupBy(*same).agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("n_all", "n_set", "bands")))
+    member = sketch.select("doc_id", *same).join(reps.select(*same, "rep"), same).select("doc_id", "n_words", "rep")
+    chosen = reps.where(F.size("bands") > 0).select(F.col("rep").alias("doc_id"), "n_all", "n_set", "bands")
+    spread = chosen.select("doc_id", "n_all", "n_set", F.explode("bands").alias("key"))
+    sizes = spread.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
+    spread.join(sizes, "key").write.parquet(f"{folder}/met")
     met = spark.read.parquet(f"{folder}/met")
     popular = met.groupBy("doc_id").agg(F.sum("size").alias("shared"))
     met.join(popular, "doc_id").write.parquet(f"{folder}/buckets")
@@ -325,8 +353,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         if turn == 0:
             pairs = _star(inside, turn).distinct()
         else:  # only buckets that still hold several components
-            split = inside.groupBy("band", "key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("band", "key")
-            inside = inside.join(split, ["band", "key"])
+            split = inside.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key")
+            inside = inside.join(split, "key")
             pairs = _small(inside) if turn == 1 else _star(inside.where(F.col("size") > SMALL), turn) if turn == 2 else _large(inside)
             pairs = pairs.distinct().join(spark.read.parquet(*tested), ["a", "b"], "left_anti")
         pairs = _written(pairs, f"{folder}/tested-{turn}")

@@ -214,3 +214,22 @@ def test_links_do_not_depend_on_leaders(spark, monkeypatch):
     monkeypatch.setattr(order_minhash, "BLOCK_MEMBERS", 4, raising=False)
     got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert got == {i: i - i % 3 for i in range(45)}
+
+
+def test_candidates_of_moved_repeated_and_short_texts(spark):
+    """Pairs whose similarity is at the limit or over it, and whose picks differ in order or in number: all are found."""
+    r = np.random.default_rng(5)
+    word = lambda n: [f"w{x}" for x in r.integers(0, 10**6, n)]
+    pairs = []
+    for _ in range(100):
+        x = word(80)
+        pairs.append((x, x[40:] + x[:40]))  # two halves swapped
+        parts = [word(40) for _ in range(4)]
+        pairs.append((sum(parts, []), sum((parts[k] for k in r.permutation(4)), [])))
+        x = word(80)
+        pairs.append((x, x + x))  # written twice
+        x = word(9)
+        pairs.append((x[:8], x))  # 4 of 5 shingles in common
+    rows = [(2 * i + k, " ".join(x)) for i, p in enumerate(pairs) for k, x in enumerate(p)]
+    got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert [i for i in range(len(pairs)) if got[2 * i + 1] != got[2 * i] or got[2 * i] != 2 * i] == []
