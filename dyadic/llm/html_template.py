@@ -7,16 +7,16 @@ number of pages. Tokens of equal vectors form a class; the class of tokens that
 stand exactly once on every page is the frame, the others nest in its slots. A
 second pass checks that the frame's tokens come in one order on all pages (those
 that don't leave the class) and measures each slot: text, linked text, and whether
-it varies. The content slots are those inside article or main elements, or else
-those with much unlinked, varying text outside menus and the like. The last pass
-takes the texts of the content slots, block by block.
+it varies. The content slots are those with mostly unlinked, varying text outside
+menus and the like, however short. The last pass takes the texts block by block: a
+page with text in article or main elements gives those, any other its content slots.
 
 Templates travel to the pages by a broadcast join while all of them together have
 at most ``TEMPLATE_BYTES``, else by a shuffled join on the host.
 
 Defined results: null or empty html has an empty text; a page whose host has no
-other page has its own template; a host without content slots gives the blocks
-outside excluded elements; pages with a null url share the host ''; repeated rows
+other page has its own template; a page without article, main and text in content
+slots gives the blocks outside excluded elements; pages with a null url share the host ''; repeated rows
 come back each; other columns are ignored; an empty table gives an empty result.
 """
 
@@ -235,26 +235,21 @@ def slot_measures(template: dict, page: str) -> tuple[list[int], dict[int, list[
     return out_of_order(template["frame"], keys_of(lex(page))), out
 
 
-def content_slots(slots: dict[int, dict], pages: int) -> tuple[str, list[int]]:
-    """How content is told ('main', 'text' or 'rest'), and its slots."""
+def content_slots(slots: dict[int, dict], pages: int) -> list[int]:
+    """The slots whose text is not boilerplate: not mostly excluded or linked, nor the same on all of three and more pages."""
     free = {k: x for k, x in slots.items() if 2 * x["excluded"] < x["chars"]}
-    inside = [k for k, x in free.items() if 2 * x["main"] >= x["chars"] and x["main"] > 0]
-    if inside:
-        return "main", sorted(inside)
-    varied = {k: x for k, x in free.items() if 2 * x["linked"] < x["chars"] and (pages < 3 or x["low"] != x["high"])}
-    most = max((x["chars"] for x in varied.values()), default=0)
-    chosen = [k for k, x in varied.items() if 10 * x["chars"] >= most]
-    return ("text", sorted(chosen)) if chosen else ("rest", [])
+    return sorted(k for k, x in free.items() if 2 * x["linked"] < x["chars"] and (pages < 3 or x["low"] != x["high"]))
 
 
 def extract(template: dict | None, page: str) -> str:
-    """Blocks of the content slots; markup gone, references decoded, white space joined."""
-    how, slots = (template or {}).get("how", "rest"), set((template or {}).get("slots", []))
-    walk = Walk((template or {}).get("frame", []))
+    """Blocks of the page's article or main elements, or else of the content slots; markup gone, references decoded, white space joined."""
+    slots = set((template or {}).get("slots", []))
+    texts = [(slot, text, main, block) for slot, text, excluded, _, main, block in Walk((template or {}).get("frame", [])).texts(page) if not excluded]
+    for kept in ([x for x in texts if x[2]], [x for x in texts if x[0] in slots], texts):
+        if any(text.strip() for _, text, _, _ in kept):
+            break
     blocks: dict[int, list[str]] = {}
-    for slot, text, excluded, _, main, block in walk.texts(page):
-        if excluded or (how == "main" and not main) or (how != "rest" and slot not in slots and not (how == "main" and main)):
-            continue
+    for _, text, _, block in kept:
         blocks.setdefault(block, []).append(text)
     lines = (" ".join(entities.unescape("".join(parts)).split()) for parts in blocks.values())
     return "\n".join(line for line in lines if line)
@@ -326,7 +321,7 @@ def deduce_templates(pages: DataFrame) -> DataFrame:
                 t = json.loads(template)
                 by_slot = {x["slot"]: x for x in slots if x["slot"] != -2}
                 wrong = {w for x in slots if x["slot"] == -2 for w in x["wrong"]}
-                t["how"], chosen = content_slots(by_slot, t["pages"])
+                chosen = content_slots(by_slot, t["pages"])
                 # Tokens that are out of order somewhere leave the frame; their slots join the one before.
                 kept = [i for i in range(len(t["frame"])) if i not in wrong]
                 place = {i: n for n, i in enumerate(kept)}

@@ -233,3 +233,13 @@ def test_candidates_of_moved_repeated_and_short_texts(spark):
     rows = [(2 * i + k, " ".join(x)) for i, p in enumerate(pairs) for k, x in enumerate(p)]
     got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert [i for i in range(len(pairs)) if got[2 * i + 1] != got[2 * i] or got[2 * i] != 2 * i] == []
+
+
+def test_html_short_slots_and_mixed_layouts(spark):
+    """Short titles and bylines stay beside a long story; on a host with articles, pages of another layout keep their text."""
+    story = "A long story told in full. " * 40
+    short = [(i, f"http://short.example/{i}", f"<body><h1>Title {i}</h1><div id=c><p>{story}{i}</p></div><div id=by>By author {i}</div>") for i in range(5)]
+    mixed = [(20 + i, f"http://mixed.example/{i}", f"<body><nav>go</nav><article><p>Story {i} of an article</p></article>" if i < 8 else f"<body><nav>go</nav><div><p>Story {i} elsewhere</p></div>") for i in range(10)]
+    got = {r["page_id"]: r["text"] for r in html_template.extract_pages(spark.createDataFrame([*short, *mixed], "page_id bigint, url string, html string")).collect()}
+    assert all(got[i] == f"Title {i}\n{story}{i}\nBy author {i}" for i in range(5))
+    assert all(got[20 + i] == (f"Story {i} of an article" if i < 8 else f"Story {i} elsewhere") for i in range(10))
