@@ -44,7 +44,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Ids of whole texts: counts and digests, and the ids themselves as little-endian unsigned 32-bit integers."""
-    return bpe.digests(bpe.encode_documents(docs, tokenizer("byte_bpe_50k.tiktoken")))
+    return bpe.digests(bpe.encode_documents(docs, tokenizer("byte_bpe_50k.tiktoken")), "ids")
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

@@ -294,9 +294,9 @@ def encode_documents(docs: DataFrame, ranks_path: str) -> DataFrame:
     return map_blocks(docs, ["doc_id", "text"], schema, make, max_bytes=BLOCK_BYTES)
 
 
-def digests(encoded: DataFrame) -> DataFrame:
-    """Counts and digests of encoded documents."""
-    return encoded.select("doc_id", F.floor(F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+def digests(encoded: DataFrame, *kept: str) -> DataFrame:
+    """Counts and digests of encoded documents, after the columns that are kept beside them."""
+    return encoded.select("doc_id", *kept, F.floor(F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
 def sha256_of(ids: list[int]) -> str:

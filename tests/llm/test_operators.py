@@ -243,3 +243,16 @@ def test_html_short_slots_and_mixed_layouts(spark):
     got = {r["page_id"]: r["text"] for r in html_template.extract_pages(spark.createDataFrame([*short, *mixed], "page_id bigint, url string, html string")).collect()}
     assert all(got[i] == f"Title {i}\n{story}{i}\nBy author {i}" for i in range(5))
     assert all(got[20 + i] == (f"Story {i} of an article" if i < 8 else f"Story {i} elsewhere") for i in range(10))
+
+
+def test_pipeline_keeps_ids(spark, docs):
+    from dyadic import _tokenizer_assets
+
+    import corpus_pipeline
+
+    ranks = bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+    token = {rank: part for part, rank in ranks.items()}
+    out = corpus_pipeline.encode(spark, docs, "").collect()
+    ids = [np.frombuffer(r["ids"], "<u4").tolist() for r in out]
+    assert sorted(b"".join(token[i] for i in x).decode() for x in ids) == sorted(t or "" for _, t, _ in ROWS)
+    assert all(r["n_tokens"] == len(x) and r["ids_sha256"] == bpe.sha256_of(x) for r, x in zip(out, ids, strict=True))
