@@ -2,29 +2,34 @@
 
 The k-mers are shingles of five words, labelled with their occurrence number in
 the document. Each of ``BANDS`` sketches takes the ``PICKS`` least k-mers under
-its own hash. In text order they are an edit-sensitive key (``Sketcher.keys``);
-candidates share them as a set, in whatever order (``Sketcher.sets``), which finds
-every pair that the ordered key finds, and moved passages too. A text with repeated
-shingles has the sets of its shingles without labels as well, so that it meets
-texts with other numbers of repeats. Order counts when candidates are verified.
+its own hash and keeps them in text order: an edit-sensitive key (``Sketcher.keys``).
+One equal key makes a candidate. A pair whose alignment has m of u k-mers in common
+is missed with (1 - C(m, 3) / C(u, 3)) ** 18: 3 in 1,000,000 of long texts at
+similarity 0.8, 1 in 10,000 of short ones with 4 of 5 k-mers.
+
+``moved`` (off by default) also takes copies whose passages stand in another order or
+number: candidates then share the picks as sets (``Sketcher.sets``), with and without
+labels, and a pair passes by the plain Jaccard similarity of its shingles, too.
 
 Equal word sequences are one class at once, whatever their number; only one
 representative of each goes on. In a bucket of equal sketches nobody meets
 everybody: each member first meets a few leaders (the least and greatest id, one by a
-hash, and the hub, the member whose sketches are shared most). One shared sketch
-makes a candidate, unless the numbers of shingles alone rule the pair out. Buckets that still hold several components are then
-compared in full: those of at most ``SMALL`` members first, larger ones after a
-further star, in blocks of members. Groups of thousands of copies stay linear, as
-they are one component by then; of a large bucket of mutually unlike members all
-pairs are compared, so no link depends on who leads. Candidates are verified whole: the matched k-mers inside a diagonal band
-are chained in order (a longest increasing chain), and matched / (all - matched)
-must reach ``SIMILARITY``; a copy with moved passages passes by the plain
-Jaccard similarity of its shingles. Classes are the connected components.
+hash, and the hub, the member whose sketches are shared most). Who leads is ranked
+alike in all buckets, and a document takes each leader of its buckets once. Numbers
+of shingles that rule a pair out are not compared. Buckets that still hold several
+components are then compared in full: those of at most ``SMALL`` members first, larger
+ones after a further star, in blocks of members. Groups of thousands of copies stay
+linear, as they are one component by then; of a large bucket of mutually unlike members
+all pairs are compared, so no link depends on who leads. Candidates are verified whole:
+the matched k-mers inside a diagonal band are chained in order (a longest increasing
+chain), and matched / (all - matched) must reach ``SIMILARITY``. Classes are the
+connected components.
 
 Defined results: null or empty texts and texts without words are equal to one
 another only if their trimmed texts are equal (null counts as empty); a text of
 fewer than five words is one shingle; repeated rows come back each, with the same
-class; rows with a null id come back with a null class; other columns are
+class; of unlike texts with one id each has the class of its equals, and as candidates
+they count as one document; rows with a null id come back with a null class; other columns are
 ignored; an empty table gives an empty result.
 """
 
@@ -38,7 +43,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import fresh_folder, map_blocks, utf8_buffer
+from dyadic.llm.common import fresh_folder, map_blocks, remove_folder, utf8_buffer
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -104,11 +109,7 @@ class Sketcher:
         return out.view(np.int64)
 
     def sets(self, kmers: np.ndarray) -> np.ndarray:
-        """Keys of the least k-mers of each band as sets: equal wherever the ordered keys are.
-
-        Two texts miss each other with (1 - C(c, 3) / C(u, 3)) ** 18 for c common of u k-mers: at
-        similarity 0.8 3 in 1,000,000 of long texts, 1 in 10,000 where it is 4 of 5.
-        """
+        """Keys of the least k-mers of each band as sets: equal wherever the ordered keys are."""
         ranked = kmers[None, :] * self.factors[:, None]
         n = min(self.picks, len(kmers))
         least = np.sort(np.partition(ranked, n - 1, axis=1)[:, :n], axis=1)
@@ -118,10 +119,12 @@ class Sketcher:
         return out.view(np.int64)
 
 
-def candidate_keys(sketcher: Sketcher, words: np.ndarray) -> tuple[np.ndarray, int, int]:
+def candidate_keys(sketcher: Sketcher, words: np.ndarray, moved: bool = False) -> tuple[np.ndarray, int, int]:
     """A text's bucket keys, and its numbers of shingles and of different ones."""
     plain = shingles(words)
     marked = labelled(plain)
+    if not moved:
+        return sketcher.keys(marked), len(plain), len(plain)
     keys = sketcher.sets(marked)
     if marked is plain:  # none is repeated
         return keys, len(plain), len(plain)
@@ -141,8 +144,8 @@ def increasing_chain(values: list[int]) -> int:
     return len(tails)
 
 
-def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float:
-    """Aligned similarity of two word sequences; values under ``least`` may be rough from above the true value's bound."""
+def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY, moved: bool = False) -> float:
+    """Aligned similarity of two word sequences, or 0 where it can't reach ``least``; with ``moved`` at least their Jaccard similarity."""
     x, y = labelled(shingles(a)), labelled(shingles(b))
     if not len(x) or not len(y):
         return 0.0
@@ -159,14 +162,14 @@ def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float
             j = j[np.abs(i - j) <= width]
             m = len(j) if (np.diff(j) > 0).all() else increasing_chain(j.tolist())
             aligned = m / (len(x) + len(y) - m)
-    if aligned >= least:
-        return aligned
+    if aligned >= least or not moved:
+        return aligned if aligned >= least else 0.0
     x, y = np.unique(shingles(a)), np.unique(shingles(b))
     common = len(np.intersect1d(x, y, assume_unique=True))
     return max(aligned, common / (len(x) + len(y) - common))
 
 
-def sketch_documents(docs: DataFrame) -> DataFrame:
+def sketch_documents(docs: DataFrame, moved: bool = False) -> DataFrame:
     """(doc_id, n_words, k1, k2, n_all, n_set, bands): the 128-bit key of the word sequence, the numbers of shingles and of different ones, and the bucket keys."""
     schema = "doc_id bigint, n_words bigint, k1 bigint, k2 bigint, n_all bigint, n_set bigint, bands array<bigint>"
 
@@ -191,7 +194,7 @@ def sketch_documents(docs: DataFrame) -> DataFrame:
                     k1[d], k2[d] = both
                     sizes.append(0)
                     continue
-                keys, n_all[d], n_set[d] = candidate_keys(sketcher, small[lo:hi])
+                keys, n_all[d], n_set[d] = candidate_keys(sketcher, small[lo:hi], moved)
                 bands.append(keys)
                 sizes.append(len(keys))
             listed = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(np.concatenate(bands) if bands else np.zeros(0, np.int64), pa.int64()))
@@ -255,7 +258,7 @@ def _least(labels: DataFrame) -> DataFrame:
     return labels.join(low, "label").select("node", F.col("low").alias("label"))
 
 
-def _verified(spark: SparkSession, pairs: DataFrame, words: DataFrame) -> DataFrame:
+def _verified(pairs: DataFrame, words: DataFrame, moved: bool) -> DataFrame:
     """The pairs (a, b) whose similarity reaches the limit."""
     left = words.select(F.col("doc_id").alias("a"), F.col("words").alias("words_a"))
     right = words.select(F.col("doc_id").alias("b"), F.col("words").alias("words_b"))
@@ -264,7 +267,7 @@ def _verified(spark: SparkSession, pairs: DataFrame, words: DataFrame) -> DataFr
     def run(batches):
         for batch in batches:
             a, b, x, y = (batch.column(k) for k in range(4))
-            near = [similarity(np.frombuffer(p.as_buffer(), "<u4"), np.frombuffer(q.as_buffer(), "<u4")) >= SIMILARITY for p, q in zip(x, y, strict=True)]
+            near = [similarity(np.frombuffer(p.as_buffer(), "<u4"), np.frombuffer(q.as_buffer(), "<u4"), SIMILARITY, moved) >= SIMILARITY for p, q in zip(x, y, strict=True)]
             mask = pa.array(near, pa.bool_())
             yield pa.RecordBatch.from_arrays([a.filter(mask), b.filter(mask)], ["a", "b"])
 
@@ -290,21 +293,26 @@ def _words(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
 
 def _possible(all_a: Column, set_a: Column, all_b: Column, set_b: Column) -> Column:
-    """Whether two texts' numbers of shingles leave room for the limit: common / all is at most least / greatest."""
+    """Whether two texts' numbers of shingles leave room for the limit: common / all is at most least / greatest.
+
+    Without ``moved`` both numbers of a text are that of all its shingles.
+    """
     return (F.least(all_a, all_b) >= SIMILARITY * F.greatest(all_a, all_b)) | (F.least(set_a, set_b) >= SIMILARITY * F.greatest(set_a, set_b))
 
 
 def _star(inside: DataFrame, turn: int) -> DataFrame:
-    """(a, b): each member of a bucket with its leaders, if their sizes allow it; ``inside`` has doc_id, key, size, shared, label, n_all, n_set."""
+    """(a, b): each document with the leaders of its buckets, if their sizes allow it; ``inside`` has doc_id, key, size, shared, label, n_all, n_set."""
     one = F.struct("doc_id", "label", "n_all", "n_set")
-    any_id = F.xxhash64(F.lit(turn), "key", "doc_id")
+    any_id = F.xxhash64(F.lit(turn), "doc_id")
     if turn == 0:
         chosen = [F.min_by(one, "doc_id"), F.max_by(one, "doc_id"), F.max_by(one, F.struct("shared", -F.col("doc_id"))), F.min_by(one, any_id)]
     else:
         chosen = [F.min_by(one, any_id), F.max_by(one, any_id), F.max_by(one, F.struct("label", "shared")), F.min_by(one, F.struct("label", -F.col("shared")))]
     leaders = inside.groupBy("key").agg(F.array_distinct(F.array(*chosen)).alias("leaders"))
     met = F.filter("leaders", lambda x: (x["doc_id"] != F.col("doc_id")) & (x["label"] != F.col("label")) & _possible(x["n_all"], x["n_set"], F.col("n_all"), F.col("n_set")))
-    pairs = inside.join(leaders, "key").select("doc_id", F.explode(F.transform(met, lambda x: x["doc_id"])).alias("lead"))
+    # At most four a bucket, and the same ones in most: gathered by document before any row is made of them.
+    led = inside.join(leaders, "key").select("doc_id", F.transform(met, lambda x: x["doc_id"]).alias("lead")).where(F.size("lead") > 0)
+    pairs = led.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_set("lead"))).alias("lead")).select("doc_id", F.explode("lead").alias("lead"))
     return pairs.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b"))
 
 
@@ -327,26 +335,22 @@ def _large(inside: DataFrame) -> DataFrame:
     return both.where(_possible(*map(F.col, ("n_all_a", "n_set_a", "n_all_b", "n_set_b")))).select("a", "b")
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
     """(doc_id, class_id, n_words) of every row with an id: the class is its least document id."""
     spark = docs.sparkSession
     folder = fresh_folder(spark, "sketches")
-    sketch_documents(docs).write.parquet(f"{folder}/all")
-    sketch = spark.read.parquet(f"{folder}/all")
+    sketch = _written(sketch_documents(docs, moved), f"{folder}/all")
     same = ["k1", "k2", "n_words"]
     reps = sketch.groupBy(*same).agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("n_all", "n_set", "bands")))
     member = sketch.select("doc_id", *same).join(reps.select(*same, "rep"), same).select("doc_id", "n_words", "rep")
     chosen = reps.where(F.size("bands") > 0).select(F.col("rep").alias("doc_id"), "n_all", "n_set", "bands")
     spread = chosen.select("doc_id", "n_all", "n_set", F.explode("bands").alias("key"))
     sizes = spread.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
-    spread.join(sizes, "key").write.parquet(f"{folder}/met")
-    met = spark.read.parquet(f"{folder}/met")
+    met = _written(spread.join(sizes, "key"), f"{folder}/met")
     popular = met.groupBy("doc_id").agg(F.sum("size").alias("shared"))
-    met.join(popular, "doc_id").write.parquet(f"{folder}/buckets")
-    buckets = spark.read.parquet(f"{folder}/buckets")
+    buckets = _written(met.join(popular, "doc_id"), f"{folder}/buckets")
     labels = _written(buckets.select(F.col("doc_id").alias("node")).distinct().withColumn("label", F.col("node")), f"{folder}/alone")
-    _words(docs, labels.select(F.col("node").alias("doc_id"))).dropDuplicates(["doc_id"]).write.parquet(f"{folder}/words")
-    words = spark.read.parquet(f"{folder}/words")
+    words = _written(_words(docs, labels.select(F.col("node").alias("doc_id"))).distinct(), f"{folder}/words")
     tested: list[str] = []
     for turn in range(ROUNDS):
         inside = buckets.join(labels.withColumnRenamed("node", "doc_id"), "doc_id")
@@ -359,15 +363,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             pairs = pairs.distinct().join(spark.read.parquet(*tested), ["a", "b"], "left_anti")
         pairs = _written(pairs, f"{folder}/tested-{turn}")
         tested.append(f"{folder}/tested-{turn}")
-        links = _written(_verified(spark, pairs, words), f"{folder}/links-{turn}")
+        links = _written(_verified(pairs, words, moved), f"{folder}/links-{turn}")
         if not links.isEmpty():
             labels = merge_labels(labels, links, f"{folder}/round-{turn}")
     label = _least(labels).select(F.col("node").alias("rep"), "label")
-    return member.join(label, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("class_id"), "n_words")
+    classes = member.join(label, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("class_id"), "n_words")
+    out = _written(classes, fresh_folder(spark, "classes"))
+    remove_folder(spark, folder)
+    return out
+
 
+def keep_one(docs: DataFrame, moved: bool = False) -> DataFrame:
+    """The rows of ``docs`` without near duplicates: of each class the least id stays. Rows without an id stay.
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` without near duplicates: of each class the least id stays, once. Rows without an id stay."""
-    kept = near_duplicates(docs).where("doc_id = class_id").select("doc_id").distinct()
+    Of repeated rows (equal id and text) one stays; unlike texts of an id that stays all stay.
+    """
+    kept = near_duplicates(docs, moved).where("doc_id = class_id").groupBy("doc_id").agg(F.count("*").alias("n"))
+    of = lambda some: docs.join(some.select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
     rest = docs.where(F.col("doc_id").isNull())
-    return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns).unionByName(rest)
+    return of(kept.where("n = 1")).unionByName(of(kept.where("n > 1")).dropDuplicates(["doc_id", "text"])).unionByName(rest)
