@@ -1,11 +1,10 @@
 """Byte-level BPE encoding and decoding with a two-tier look-up.
 
 Tier one: a minimal perfect hash over the vocabulary's byte strings resolves
-pre-tokens that are tokens as a whole. Tier two, for the misses: the bytes are a
-linked list and a priority queue gives the pair of least rank; short misses run
-together, a step for all at a time, where the least of a row of pair ranks is the
-head of the queue; long ones use a binary heap each. A further memo keeps whole
-pre-tokens met before in the task.
+pre-tokens that are tokens as a whole; the bytes in the slot are compared with the
+pre-token's. Tier two, for the misses: the bytes are a linked list, and a binary heap
+gives the pair of least rank. A further memo keeps whole pre-tokens met before by the
+worker.
 
 Defined results: null or empty text has no ids; invalid ids in decoding raise;
 repeated rows come back each; other columns are ignored; an empty table gives an
@@ -17,6 +16,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -25,11 +25,9 @@ from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
 from dyadic.llm.common import map_blocks
-from dyadic.llm.pretokens import Encoder, text_list
+from dyadic.llm.pretokens import Encoder, of_this_run, text_list
 
 BLOCK_BYTES = 1 << 20
-SHORT = 32
-_BIG = np.int32(2**31 - 1)
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -96,70 +94,24 @@ class PerfectHash:
 
 
 class Vocabulary:
-    """Ranks, their perfect hash, and the table of merges by pairs of ids."""
+    """Ranks, and their perfect hash with the token in each slot."""
 
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks = ranks
         tokens = list(ranks)
         keys = byte_hashes(tokens)
         self.hash = PerfectHash(keys)
-        self.key_at = np.zeros(len(tokens), np.uint64)
-        self.rank_at = np.zeros(len(tokens), np.int64)
         slots = self.hash.slots(keys)
-        self.key_at[slots] = keys
+        self.rank_at = np.zeros(len(tokens), np.int64)
         self.rank_at[slots] = list(ranks.values())
-        self.token_of = {r: t for t, r in ranks.items()}
-        self.byte_id = np.array([ranks[bytes([b])] for b in range(256)], np.int64)
-        left, right, made = [], [], []
-        for token, rank in ranks.items():
-            for cut in range(1, len(token)):
-                a, b = ranks.get(token[:cut]), ranks.get(token[cut:])
-                if a is not None and b is not None:
-                    left.append(a)
-                    right.append(b)
-                    made.append(rank)
-        pair = (np.array(left, np.uint64) << np.uint64(32)) | np.array(right, np.uint64)
-        turn = np.argsort(pair)
-        self.pairs, self.made = pair[turn], np.array(made, np.int32)[turn]
-        # Open addressing over twice as many places: a pair is found in a few array look-ups.
-        self.places = 1 << (4 * len(pair)).bit_length()
-        self.pair_at = np.full(self.places, np.uint64(0xFFFFFFFFFFFFFFFF))
-        self.made_at = np.full(self.places, _BIG, np.int32)
-        home = (wordarrays.mixed(self.pairs) & np.uint64(self.places - 1)).astype(np.int64)
-        todo = np.arange(len(pair))
-        self.reach = 0
-        while len(todo):
-            at = (home[todo] + self.reach) & (self.places - 1)
-            empty = self.pair_at[at] == np.uint64(0xFFFFFFFFFFFFFFFF)
-            _, one = np.unique(at, return_index=True)
-            wins = np.zeros(len(todo), bool)
-            wins[one] = True
-            wins &= empty
-            self.pair_at[at[wins]], self.made_at[at[wins]] = self.pairs[todo[wins]], self.made[todo[wins]]
-            todo = todo[~wins]
-            self.reach += 1
-
-    def merged(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
-        """Rank of each pair's merge, or the largest int where there is none."""
-        pair = (left.astype(np.uint64) << np.uint64(32)) | right.astype(np.uint64)
-        at = (wordarrays.mixed(pair) & np.uint64(self.places - 1)).astype(np.int64)
-        key = self.pair_at[at]
-        out = np.where(key == pair, self.made_at[at], _BIG)
-        more = np.flatnonzero((key != pair) & (key != np.uint64(0xFFFFFFFFFFFFFFFF)))
-        for step in range(1, self.reach):
-            if not len(more):
-                break
-            spot = (at[more] + step) & (self.places - 1)
-            key = self.pair_at[spot]
-            hit = key == pair[more]
-            out[more[hit]] = self.made_at[spot[hit]]
-            more = more[~hit & (key != np.uint64(0xFFFFFFFFFFFFFFFF))]
-        return out
+        self.rank_at = self.rank_at.tolist()
+        self.token_at: list[bytes] = [b""] * len(tokens)
+        for slot, token in zip(slots.tolist(), tokens, strict=True):
+            self.token_at[slot] = token
 
     def by_heap(self, data: bytes) -> list[int]:
-        """Merges of one long pre-token: linked bytes and a heap of (rank, place)."""
-        ids = [self.ranks[data[i : i + 1]] for i in range(len(data))]
-        n = len(ids)
+        """Merges of one pre-token: linked bytes and a heap of (rank, place)."""
+        n = len(data)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
         token, ranks = [data[i : i + 1] for i in range(n)], self.ranks
         heap = [(r, i, 1, 1) for i in range(n - 1) if (r := ranks.get(token[i] + token[i + 1])) is not None]
@@ -181,74 +133,19 @@ class Vocabulary:
                 heapq.heappush(heap, (r, h, len(token[h]), len(token[i])))
         return [ranks[t] for t in token if t is not None]
 
-    def together(self, values: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Merges of many short pre-tokens, one merge of each at a step; values: their bytes end to end."""
-        n, width = len(sizes), int(sizes.max())
-        firsts = np.cumsum(sizes) - sizes
-        row = np.repeat(np.arange(n), sizes)
-        col = np.arange(len(values)) - firsts[row]
-        ids = np.full((n, width + 1), -1, np.int64)
-        ids[row, col] = self.byte_id[values]
-        after = np.tile(np.arange(1, width + 2), (n, 1))
-        before = np.tile(np.arange(-1, width), (n, 1))
-        cost = np.full((n, width + 1), _BIG, np.int32)
-        pairs = col + 1 < sizes[row]
-        cost[row[pairs], col[pairs]] = self.merged(ids[row[pairs], col[pairs]], ids[row[pairs], col[pairs] + 1])
-        live = np.arange(n)
-        while len(live):
-            i = cost[live].argmin(axis=1)
-            least = cost[live, i]
-            go = least < _BIG
-            live, i, least = live[go], i[go], least[go]
-            if not len(live):
-                break
-            j = after[live, i]
-            k = after[live, j]
-            ids[live, i] = least
-            ids[live, j] = -1
-            cost[live, j] = _BIG
-            after[live, i] = k
-            inside = k <= width
-            before[live[inside], k[inside]] = i[inside]
-            right = np.where(inside, ids[live, np.minimum(k, width)], -1)
-            fresh = np.full(len(live), _BIG, np.int32)
-            ok = right >= 0
-            fresh[ok] = self.merged(least[ok].astype(np.int64), right[ok])
-            cost[live, i] = fresh
-            h = before[live, i]
-            ok = h >= 0
-            cost[live[ok], h[ok]] = self.merged(ids[live[ok], h[ok]], least[ok].astype(np.int64))
-        kept = ids >= 0
-        return ids[kept], kept.sum(axis=1)
-
     def encode_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of pre-tokens end to end, and how many each has."""
         data = [w.encode() for w in words]
-        sizes = np.fromiter(map(len, data), np.int64, len(data))
-        keys = byte_hashes(data)
-        slot = self.hash.slots(keys)
-        whole = self.key_at[slot] == keys
-        counts = np.ones(len(data), np.int64)
-        lists: dict[int, np.ndarray] = {}
-        missed = np.flatnonzero(~whole & (sizes <= SHORT))
-        parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        missed = missed[np.argsort(sizes[missed], kind="stable")]
-        for first in range(0, len(missed), 20_000):
-            some = missed[first : first + 20_000]
-            ids, n = self.together(np.frombuffer(b"".join(data[i] for i in some.tolist()), np.uint8), sizes[some])
-            counts[some] = n
-            parts.append((some, n, ids))
-        for i in np.flatnonzero(~whole & (sizes > SHORT)).tolist():
-            lists[i] = np.array(self.by_heap(data[i]), np.int64)
-            counts[i] = len(lists[i])
-        offset = np.cumsum(counts) - counts
-        out = np.zeros(int(counts.sum()), np.uint32)
-        out[offset[whole]] = self.rank_at[slot[whole]]
-        for some, n, ids in parts:
-            out[np.repeat(offset[some] - (np.cumsum(n) - n), n) + np.arange(len(ids))] = ids
-        for i, ids in lists.items():
-            out[offset[i] : offset[i] + len(ids)] = ids
-        return out, counts
+        slots = self.hash.slots(byte_hashes(data)).tolist()
+        rank_at, token_at, out, counts = self.rank_at, self.token_at, [], np.ones(len(data), np.int64)
+        for k, (slot, word) in enumerate(zip(slots, data, strict=True)):
+            if token_at[slot] == word:
+                out.append(rank_at[slot])
+            else:
+                ids = self.by_heap(word)
+                counts[k] = len(ids)
+                out.extend(ids)
+        return np.array(out, np.uint32), counts
 
 
 class Decoder:
@@ -276,10 +173,14 @@ class Decoder:
 def encode_documents(docs: DataFrame, ranks_path: str) -> DataFrame:
     """(doc_id, ids as little-endian unsigned 32-bit binary, decoded as binary) of whole texts."""
     schema = "doc_id bigint, ids binary, decoded binary"
+    run = uuid.uuid4().hex
 
-    def make():
+    def coder():
         ranks = read_ranks(ranks_path)
-        encoder, decoder = Encoder(Vocabulary(ranks).encode_words), Decoder(ranks)
+        return Encoder(Vocabulary(ranks).encode_words), Decoder(ranks)
+
+    def make():
+        encoder, decoder = of_this_run(run, coder)
 
         def work(block):
             ids, cut = encoder.ids(text_list(block.column(1)))

@@ -18,14 +18,18 @@ powers of x, which an aggregation adds up.
 
 Defined results: null or empty text is the end id alone; repeated rows are stored
 as documents of their own, ordered by id and then by root; rows with a null id
-come first; other columns are ignored; an empty table gives an empty store.
+come first; the string of an added token is that token, as the library has it; other
+columns are ignored; an empty table gives an empty store.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
 import os
+import uuid
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from dyadic.llm.common import map_blocks, remove_folder
-from dyadic.llm.pretokens import Encoder, text_list
+from dyadic.llm.pretokens import Encoder, of_this_run, text_list
 
 BLOCK_BYTES = 2 << 20
 END_ID = 2
@@ -43,20 +47,43 @@ _WINDOW_STEPS = (1, 2, 4, 8)  # a window of 16 ids
 _BASE = 0xD6E8FEB86659FD93
 
 
-def library_encoder(path: str, memo: int = 1_500_000) -> Encoder:
-    """Ids by the tokenizers library: each distinct pre-token goes through it once and is kept in the memo."""
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"
-    from tokenizers import Tokenizer
+class LibraryEncoder:
+    """Ids of texts by the tokenizers library, as its ``encode`` with ``add_special_tokens=False`` gives them.
 
-    tokenizer = Tokenizer.from_file(path)
-    tokenizer.encode_special_tokens = True
+    Each distinct pre-token goes through the library once and is kept in the memo. Texts that
+    hold the string of an added token (as ``<|endoftext|>``) go through it whole, and so
+    do all texts of a tokenizer whose parts aren't those of plain byte-level BPE.
+    """
 
-    def encode(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        lists = [e.ids for e in tokenizer.encode_batch(words, add_special_tokens=False)]
-        sizes = np.fromiter(map(len, lists), np.int64, len(lists))
-        return np.fromiter((i for ids in lists for i in ids), np.uint32, int(sizes.sum())), sizes
+    def __init__(self, path: str, memo: int = 1_000_000):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        from tokenizers import Tokenizer
 
-    return Encoder(encode, memo)
+        self.tokenizer = Tokenizer.from_file(path)
+        parts = json.loads(self.tokenizer.to_str())
+        self.added = [x["content"] for x in parts["added_tokens"]]
+        before = parts["pre_tokenizer"] or {}
+        self.plain = parts["normalizer"] is None and parts["truncation"] is None and parts["padding"] is None and before.get("type") == "ByteLevel" and before["use_regex"] and not before["add_prefix_space"]
+        self.memo = Encoder(self._encode, memo)
+
+    def _encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        lists = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        sizes = np.fromiter(map(len, lists), np.int64, len(lists))
+        return np.fromiter(chain.from_iterable(lists), np.uint32, int(sizes.sum())), sizes
+
+    def ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in a row, and the number of ids before each text."""
+        apart = [i for i, t in enumerate(texts) if not self.plain or any(a in t for a in self.added)]
+        if not apart:
+            return self.memo.ids(texts)
+        rest = list(texts)
+        for i in apart:
+            rest[i] = ""
+        ids, cut = self.memo.ids(rest)
+        lists = np.split(ids, cut[1:-1])
+        for i in apart:  # one at a time, as such texts may be long
+            lists[i] = self._encode([texts[i]])[0]
+        return np.concatenate(lists), np.concatenate([[0], np.cumsum([len(x) for x in lists])])
 
 
 def id_width(path: str) -> int:
@@ -110,6 +137,7 @@ def merkle_root(digests: list[bytes]) -> bytes:
 
 
 def chunk_digest(payload: bytes) -> bytes:
+    """The first 128 bits of a chunk's SHA-256: the address it is stored under."""
     return hashlib.sha256(payload).digest()[:16]
 
 
@@ -120,31 +148,39 @@ def write_store(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int =
     """Encodes whole texts and writes the store."""
     spark = docs.sparkSession
     width = id_width(tokenizer_path)
+    run = uuid.uuid4().hex
 
     def make():
-        encoder, seen = library_encoder(tokenizer_path), set()
+        encoder, seen = of_this_run(run, lambda: LibraryEncoder(tokenizer_path)), set()
 
         def work(block):
             ids, cut = encoder.ids(text_list(block.column(1)))
             n = len(cut) - 1
             whole = np.insert(ids, cut[1:], end_id)
             offsets = cut + np.arange(n + 1)
-            rows = []
             small = whole.astype("<u2" if width == 2 else "<u4")
-            for d, (lo, ends) in enumerate(zip(offsets[:-1].tolist(), cut_points(whole, offsets), strict=True)):
-                digests, counts, at = [], [], 0
+            held, payloads, digest_of, counts_of, roots = [], [], [], [], []
+            for lo, ends in zip(offsets[:-1].tolist(), cut_points(whole, offsets), strict=True):
+                digests, at = [], lo
                 for end in ends:
-                    payload = small[lo + at : lo + end].tobytes()
+                    payload = small[at : lo + end].tobytes()
                     digest = chunk_digest(payload)
                     if digest not in seen:
                         seen.add(digest)
-                        rows.append(("chunk", None, digest, payload, None, None))
+                        held.append(digest)
+                        payloads.append(payload)
                     digests.append(digest)
-                    counts.append(end - at)
-                    at = end
-                rows.append(("recipe", block.column(0)[d].as_py(), b"".join(digests), None, counts, merkle_root(digests)))
-            types = [pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.binary()]
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], ["kind", "doc_id", "digest", "payload", "counts", "root"])
+                    at = lo + end
+                digest_of.append(b"".join(digests))
+                counts_of.append(np.diff(ends, prepend=0))
+                roots.append(merkle_root(digests))
+            listed = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, counts_of)]), pa.int32()), pa.array(np.concatenate([*counts_of, np.zeros(0, np.int64)]), pa.int32()))
+            m, types = len(held), [pa.string(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.binary()]
+            names = ["kind", "doc_id", "digest", "payload", "counts", "root"]
+            none = lambda k, size: pa.nulls(size, types[k])
+            chunks = [pa.array(["chunk"] * m, types[0]), none(1, m), pa.array(held, types[2]), pa.array(payloads, types[3]), none(4, m), none(5, m)]
+            recipes = [pa.array(["recipe"] * n, types[0]), block.column(0).cast(pa.int64()), pa.array(digest_of, types[2]), none(3, n), listed, pa.array(roots, types[5])]
+            return [pa.RecordBatch.from_arrays(x, names) for x in (chunks, recipes)]
 
         return work
 

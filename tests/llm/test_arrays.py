@@ -62,6 +62,28 @@ def test_bpe_equals_the_library(ranks):
         decoder.decode(np.array([50256 + 5]))
 
 
+def test_equal_hashes_do_not_mix_pre_tokens(ranks, monkeypatch):
+    """With a hash of two values nearly all pre-tokens collide, in a block and with the memo."""
+    encoder, plain = pretokens.Encoder(bpe.Vocabulary(ranks).encode_words), pretokens.Encoder(bpe.Vocabulary(ranks).encode_words)
+    rows = [texts(7, 20, ["a", "b", "thing", " ", "é"]), texts(8, 20, ["c", "d", " ", "\n"])]
+    want = [[x.tolist() for x in plain.ids(some)] for some in rows]
+    whole = pretokens.wordarrays.span_hashes
+    monkeypatch.setattr(pretokens.wordarrays, "span_hashes", lambda *a: whole(*a) % np.uint64(2))
+    assert [[x.tolist() for x in encoder.ids(some)] for some in rows] == want
+
+
+def test_added_tokens_are_the_librarys():
+    from dyadic import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    library, encoder = Tokenizer.from_file(path), token_store.LibraryEncoder(path, memo=40)
+    end = "<|endoftext|>"
+    rows = [f"{end}hi", f"hi {end}", f"hi {end} there", f"a{end}b", end * 3, end[:-1], f" {end}  {end}\n", "", *texts(4, 300, [end, "<|", "|>", "end", " ", "a", "é", "\n", "'s"])]
+    ids, cut = encoder.ids(rows)
+    assert [ids[a:b].tolist() for a, b in zip(cut[:-1], cut[1:], strict=True)] == [library.encode(t, add_special_tokens=False).ids for t in rows]
+
+
 def test_perfect_hash_fills_every_slot(ranks):
     keys = bpe.byte_hashes(list(ranks)[:5000])
     assert sorted(bpe.PerfectHash(keys).slots(keys).tolist()) == list(range(5000))
@@ -161,7 +183,8 @@ def test_order_min_hash_similarity():
     assert order_minhash.similarity(a, a) == 1.0
     assert order_minhash.similarity(a, b) == pytest.approx((296 - 5) / (296 + 5))
     moved = np.concatenate([a[150:], a[:150]])
-    assert order_minhash.similarity(a, moved) > 0.9  # by its shingles
+    assert order_minhash.similarity(a, moved) == 0  # order decides
+    assert order_minhash.similarity(a, moved, moved=True) > 0.9  # by its shingles
     assert order_minhash.similarity(a, a[:150]) < 0.8
     keys = order_minhash.Sketcher().keys(order_minhash.labelled(order_minhash.shingles(a)))
     same = (keys == order_minhash.Sketcher().keys(order_minhash.labelled(order_minhash.shingles(b)))).mean()

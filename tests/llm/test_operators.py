@@ -217,7 +217,7 @@ def test_links_do_not_depend_on_leaders(spark, monkeypatch):
 
 
 def test_candidates_of_moved_repeated_and_short_texts(spark):
-    """Pairs whose similarity is at the limit or over it, and whose picks differ in order or in number: all are found."""
+    """With ``moved``: pairs whose similarity is at the limit or over it, and whose picks differ in order or in number: all are found."""
     r = np.random.default_rng(5)
     word = lambda n: [f"w{x}" for x in r.integers(0, 10**6, n)]
     pairs = []
@@ -231,10 +231,56 @@ def test_candidates_of_moved_repeated_and_short_texts(spark):
         x = word(9)
         pairs.append((x[:8], x))  # 4 of 5 shingles in common
     rows = [(2 * i + k, " ".join(x)) for i, p in enumerate(pairs) for k, x in enumerate(p)]
-    got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), moved=True).collect()}
     assert [i for i in range(len(pairs)) if got[2 * i + 1] != got[2 * i] or got[2 * i] != 2 * i] == []
 
 
+def aligned(a, b):
+    """Similarity by a plain alignment of labelled shingles: the longest common subsequence m of n and k, as m / (n + k - m)."""
+
+    def labelled(words):
+        runs = [tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))]
+        return [(x, runs[:i].count(x)) for i, x in enumerate(runs)]
+
+    x, y = labelled(a), labelled(b)
+    row = [0] * (len(y) + 1)
+    for p in x:
+        before, row = row, [0]
+        for k, q in enumerate(y):
+            row.append(before[k] + 1 if p == q else max(row[-1], before[k + 1]))
+    return row[-1] / (len(x) + len(y) - row[-1])
+
+
+def test_near_duplicates_against_brute_force(spark):
+    """Edited, cut, moved and repeated texts: the classes are the components of all pairs at 0.8 by a plain alignment."""
+    r = np.random.default_rng(11)
+    word = lambda n: [f"w{x}" for x in r.integers(0, 3000, n)]
+    rows = []
+    for _ in range(14):
+        base = word(int(r.integers(4, 70)))
+        rows += [base, base + word(1), base[: max(1, len(base) * 9 // 10)], base[len(base) // 2 :] + base[: len(base) // 2], base + base]
+        for share in (0.01, 0.02, 0.04, 0.06):
+            rows.append([w if r.random() > share else "edit" for w in base])
+    labels = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if labels[i] != labels[j] and aligned(rows[i], rows[j]) >= 0.8:
+                low, high = sorted((labels[i], labels[j]))
+                labels = [low if x == high else x for x in labels]
+    table = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(rows)], "doc_id bigint, text string")
+    got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(table).collect()}
+    assert [got[i] for i in range(len(rows))] == labels
+    assert any(labels[9 * k] != labels[9 * k + 3] for k in range(14))  # swapped halves are not alike
+    kept = order_minhash.keep_one(table.withColumn("rep", F.lit(1)).withColumn("label", F.lit(2))).collect()
+    assert sorted(x["doc_id"] for x in kept) == sorted(set(labels))
+
+
+def test_unlike_texts_of_one_id_stay(spark):
+    rows = [(1, "one two three four five six"), (1, "seven eight nine ten eleven twelve"), (1, "one two three four five six"), (2, "one two three four five six")]
+    kept = order_minhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted(tuple(x) for x in kept) == sorted({rows[0], rows[1]})
+
+
 def test_html_short_slots_and_mixed_layouts(spark):
     """Short titles and bylines stay beside a long story; on a host with articles, pages of another layout keep their text."""
     story = "A long story told in full. " * 40
