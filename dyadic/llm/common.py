@@ -48,6 +48,17 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def free_names(columns: list[str], *wanted: str) -> list[str]:
+    """Names for columns of our own beside the given ones, none of which they clash with."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in wanted:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def row_blocks(batches: Iterator[pa.RecordBatch], text: str, max_bytes: int) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches into blocks of whole rows with about ``max_bytes`` of text.
 
@@ -67,6 +78,31 @@ def row_blocks(batches: Iterator[pa.RecordBatch], text: str, max_bytes: int) ->
             yield batch.slice(first)
 
 
+def gathered_blocks(batches: Iterator[pa.RecordBatch], text: str, max_bytes: int) -> Iterator[pa.RecordBatch]:
+    """The same with blocks that go on over Arrow batches, so that few are much smaller than ``max_bytes``."""
+    held: list[pa.RecordBatch] = []
+    total = 0
+
+    def joined() -> pa.RecordBatch:
+        return held[0] if len(held) == 1 else pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+    for block in row_blocks(batches, text, max_bytes):
+        n = pc.sum(pc.binary_length(block.column(block.schema.get_field_index(text)))).as_py() or 0
+        if held and total + n > max_bytes:
+            yield joined()
+            held, total = [], 0
+        held.append(block)
+        total += n
+    if held:
+        yield joined()
+
+
+def written(df: DataFrame, path: str) -> DataFrame:
+    """Cuts the lineage by a table in the shared folder: small results are few files, so the next step has few tasks."""
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def utf8_buffer(column: pa.Array):
     """Bytes of a string column, and the offsets of its rows (nulls count as empty)."""
     import numpy as np
