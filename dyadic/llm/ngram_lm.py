@@ -1,21 +1,28 @@
 """Language-model scores by stupid back-off over counts of the whole corpus.
 
-Relational in blocks: each block of documents is exploded into the hashes of its
-n-grams of all orders, counted within the block and cut by the leading hash bits
-into partitions. In each partition the blocks' rows are summed into the count
-table, which is joined back to every block's n-grams; the block then sums the
-scores of its documents. N-grams travel as sorted arrays of hashes, five bytes
-each, instead of a row each (with the partition, 56 bits at least, and 64 for
-large corpora); frequent n-grams are one entry a block, so no key
-is hot. Nothing is pruned, capped or sampled.
+Relational in blocks: the documents are first written as blocks of whole rows. Each
+block is exploded into the hashes of its n-grams of all orders, counted within the
+block and cut by the leading hash bits into partitions. In each partition the blocks'
+rows are summed into that partition of the count table, which is joined back to every
+block's n-grams; the block then sums the scores of its documents. ``count_table`` gives
+the table itself, and documents can be scored by a table made before, through a
+join on the partitions. N-grams travel as sorted arrays of hashes, about five bytes
+each, instead of a row each (50 bits besides those of the partition, 64 for large
+corpora); frequent n-grams are one entry a block, so no key is hot. Nothing is pruned,
+capped or sampled.
+
+Rows that travel are blocks times partitions. Both are sized by the corpus, the least
+size until 300 GB and its square root from there on, so that such a row holds some
+hundred n-grams at least: rows and bytes grow with the corpus, a task's memory with
+the root (about 150 MB of text in a task at 100 TB).
 
 The score of a word after its context of up to ``order - 1`` words is the n-gram's
 count over its context's, times ``ALPHA`` for every word of context given up; a
 word never seen counts as seen once. By default a document's own occurrences are
 taken off all counts, else every text would predict itself.
 
-The input has to give the same rows in the same order when read again (a table,
-or a checkpoint).
+All steps start from the written blocks: a lost executor's tasks read the same blocks
+again, whatever the order of the source's rows.
 
 Defined results: null or empty texts and texts without words have n_words 0 and a
 null mean score; repeated rows come back each and support each other; rows with a
@@ -25,7 +32,8 @@ result.
 
 from __future__ import annotations
 
-import hashlib
+import math
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -33,16 +41,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import map_blocks, utf8_buffer
+from dyadic.llm.common import fresh_folder, gathered_blocks, remove_folder, utf8_buffer, written
 
 ORDER = 3
 ALPHA = 0.4
-BLOCK_BYTES = 4 << 20
-#: Text bytes for each partition of the hashes, and the least number of partitions.
-PARTITION_BYTES = 8 << 20
+#: Least text bytes of a block, and of a partition of the hashes; the least number of partitions.
+EDGE_BYTES = 8 << 20
 LEAST_PARTITIONS = 64
-_DIRECTORY = 10
-_WIDTH = 5
+#: Text bytes of the corpus for each row of a block and a partition: some hundred n-grams.
+ROW_BYTES = 240
+#: Hash bits kept besides those of the partition.
+KEPT_BITS = 50
 
 
 def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -60,145 +69,218 @@ def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tupl
     return out
 
 
+def edge_bytes(size: int) -> int:
+    """Text bytes of a block and of a partition, for a corpus of ``size`` bytes: their number multiplied is at most size / ``ROW_BYTES``."""
+    return max(EDGE_BYTES, math.isqrt(ROW_BYTES * size))
+
+
+def partition_bits(size: int) -> int:
+    return max(LEAST_PARTITIONS - 1, size // edge_bytes(size)).bit_length()
+
+
+def _dropped(bits: int) -> int:
+    return max(0, 64 - bits - KEPT_BITS)
+
+
 def kept_bits(keys: np.ndarray, bits: int) -> np.ndarray:
     """Keys without the low bits that do not travel: 50 bits are kept besides the partition's, all 64 from 2^14 partitions on."""
-    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
-    return keys >> np.uint64(low) << np.uint64(low)
+    low = np.uint64(_dropped(bits))
+    return keys >> low << low
 
 
 def pack_hashes(keys: np.ndarray, bits: int) -> bytes:
-    """Sorted kept keys that share ``bits`` leading bits: sizes of directory cells by the next bits, then the rest in whole bytes."""
-    cell = (keys >> np.uint64(64 - bits - _DIRECTORY)) & np.uint64((1 << _DIRECTORY) - 1)
-    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
-    rest = (keys >> np.uint64(low)) & np.uint64((1 << (64 - bits - _DIRECTORY - low)) - 1)
-    sizes = np.bincount(cell.astype(np.int64), minlength=1 << _DIRECTORY).astype("<u4")
-    return sizes.tobytes() + rest.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :_WIDTH].tobytes()
+    """Sorted kept keys that share ``bits`` leading bits: sizes of cells by the next bits, some eight keys each, then the rest in whole bytes."""
+    low = _dropped(bits)
+    cell_bits = max(0, min(len(keys).bit_length() - 4, 56 - bits))
+    rest_bits = 64 - bits - low - cell_bits
+    shift = np.uint64(low + rest_bits)
+    cell = (keys >> shift) & np.uint64((1 << cell_bits) - 1)
+    sizes = np.bincount(cell.astype(np.int64), minlength=1 << cell_bits)
+    kind = "<u2" if len(keys) < 1 << 16 or sizes.max() < 1 << 16 else "<u4"
+    width = -(-rest_bits // 8)
+    rest = (keys >> np.uint64(low)) & np.uint64((1 << rest_bits) - 1)
+    return bytes([cell_bits, width, int(kind[2])]) + sizes.astype(kind).tobytes() + rest.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
 
 
 def unpack_hashes(data: bytes, part: int, bits: int) -> np.ndarray:
-    head = 4 << _DIRECTORY
-    sizes = np.frombuffer(data, "<u4", 1 << _DIRECTORY).astype(np.int64)
+    cell_bits, width, size = data[:3]
+    sizes = np.frombuffer(data, f"<u{size}", 1 << cell_bits, 3).astype(np.int64)
     n = int(sizes.sum())
     full = np.zeros((n, 8), np.uint8)
-    full[:, :_WIDTH] = np.frombuffer(data, np.uint8, offset=head).reshape(n, _WIDTH)
-    low = max(0, 64 - bits - _DIRECTORY - 8 * _WIDTH)
-    keys = full.view("<u8").ravel().astype(np.uint64) << np.uint64(low)
-    keys |= np.repeat(np.arange(1 << _DIRECTORY, dtype=np.uint64), sizes) << np.uint64(64 - bits - _DIRECTORY)
-    return keys | np.uint64(part) << np.uint64(64 - bits) if bits else keys
+    full[:, :width] = np.frombuffer(data, np.uint8, offset=3 + (size << cell_bits)).reshape(n, width)
+    keys = full.view("<u8").ravel().astype(np.uint64) << np.uint64(_dropped(bits))
+    keys |= np.repeat(np.arange(1 << cell_bits, dtype=np.uint64), sizes) << np.uint64(64 - bits - cell_bits)
+    return keys | np.uint64(part) << np.uint64(64 - bits)
+
+
+def _packers(made: list = []):  # noqa: B006
+    if not made:
+        import zstandard
+
+        made += [zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor()]
+    return made
 
 
 def pack_counts(counts: np.ndarray) -> bytes:
-    """Counts as byte planes: the mostly empty upper planes compress to nothing."""
-    return counts.astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+    """Counts as byte planes, as many as the greatest needs, compressed."""
+    width = max(1, -(-int(counts.max(initial=0)).bit_length() // 8))
+    planes = counts.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T.tobytes()
+    return bytes([width]) + _packers()[0].compress(planes)
 
 
 def unpack_counts(data: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(8, -1).T).view("<u8").ravel().astype(np.int64)
+    planes = np.frombuffer(_packers()[1].decompress(data[1:]), np.uint8).reshape(data[0], -1)
+    full = np.zeros((planes.shape[1], 8), np.uint8)
+    full[:, : data[0]] = planes.T
+    return full.view("<u8").ravel().astype(np.int64)
+
+
+_TEXTS = "block binary, words bigint, bytes bigint, texts binary"
+_RUNS = "part int, block binary, hashes binary, counts binary"
+_ANSWERS = "block binary, part int, counts binary"
+_SCORES = "doc_id bigint, n_words bigint, log_score double, mean_log_score double"
+
 
+def write_blocks(docs: DataFrame, folder: str, size: int) -> DataFrame:
+    """(block, words, bytes, texts): blocks of whole rows, compressed, in the shared folder."""
+    edge = edge_bytes(size)
 
-def _block_grams(block: pa.RecordBatch, order: int):
+    def run(batches):
+        for block in gathered_blocks(batches, "text", edge):
+            raw, offsets = utf8_buffer(block.column(1))
+            words = len(wordarrays.words(raw, offsets)[0])
+            with pa.BufferOutputStream() as sink:
+                with pa.ipc.new_stream(sink, block.schema) as writer:
+                    writer.write_batch(block)
+                data = _packers()[0].compress(sink.getvalue())
+            yield pa.RecordBatch.from_arrays([pa.array([uuid.uuid4().bytes], pa.binary()), pa.array([words], pa.int64()), pa.array([len(raw)], pa.int64()), pa.array([data], pa.binary())], ["block", "words", "bytes", "texts"])
+
+    return written(docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, _TEXTS), f"{folder}/blocks")
+
+
+def _read_block(data: bytes):
+    block = pa.ipc.open_stream(_packers()[1].decompress(data)).read_next_batch()
     raw, offsets = utf8_buffer(block.column(1))
     _, _, hashes, before = wordarrays.words(raw, offsets)
+    return block, hashes, before
+
+
+def _grams(hashes: np.ndarray, before: np.ndarray, order: int):
     grams = gram_places(hashes, before, order)
-    every = np.concatenate([v for _, v in grams]) if grams else np.zeros(0, np.uint64)
-    key = hashlib.sha256(raw.tobytes() + offsets.tobytes() + repr(block.column(0).to_pylist()).encode()).digest()[:16]
-    return key, hashes, before, grams, every
+    return grams, np.concatenate([v for _, v in grams])
+
+
+def explode_grams(blocks: DataFrame, bits: int, order: int) -> DataFrame:
+    """(part, block, hashes, counts): each block's distinct n-grams by partition of their hashes."""
+
+    def run(batches):
+        for batch in batches:
+            for name, data in zip(batch.column(0), batch.column(1), strict=True):
+                _, hashes, before = _read_block(data.as_buffer())
+                distinct, counts = np.unique(kept_bits(_grams(hashes, before, order)[1], bits), return_counts=True)
+                parts = (distinct >> np.uint64(64 - bits)).astype(np.int64)
+                cut = np.append(np.flatnonzero(np.diff(parts, prepend=-1)), len(parts)).tolist()
+                spans = list(zip(cut[:-1], cut[1:], strict=True))
+                yield pa.RecordBatch.from_arrays([
+                    pa.array([int(parts[a]) for a, _ in spans], pa.int32()),
+                    pa.array([name.as_py()] * len(spans), pa.binary()),
+                    pa.array([pack_hashes(distinct[a:b], bits) for a, b in spans], pa.binary()),
+                    pa.array([pack_counts(counts[a:b]) for a, b in spans], pa.binary()),
+                ], ["part", "block", "hashes", "counts"])
+
+    return blocks.select("block", "texts").mapInArrow(run, _RUNS)
 
 
-def score_documents(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, exclude_self: bool = True) -> DataFrame:
-    """(doc_id, n_words, log_score, mean_log_score) of every row, in natural logarithms."""
+def _summed(table: pa.Table, part: int, bits: int):
+    """Distinct hashes of a partition's rows, their summed counts, each row's hashes as places among them, and the rows' lengths."""
+    lists = [unpack_hashes(h.as_py(), part, bits) for h in table.column("hashes")]
+    distinct, back = np.unique(np.concatenate(lists), return_inverse=True)
+    total = np.zeros(len(distinct), np.int64)
+    np.add.at(total, back, np.concatenate([unpack_counts(c.as_py()) for c in table.column("counts")]))
+    return distinct, total, back, [len(x) for x in lists]
+
+
+def _answers(table: pa.Table, counts: list[np.ndarray]) -> pa.Table:
+    return pa.table({"block": table.column("block"), "part": table.column("part"), "counts": pa.array([pack_counts(c) for c in counts], pa.binary())})
+
+
+def count_table(docs: DataFrame, order: int = ORDER) -> DataFrame:
+    """(part, hashes, counts, bits, words): the n-gram counts of the corpus, a row for each partition of the hashes."""
     size = docs.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
-    bits = max(LEAST_PARTITIONS - 1, size // PARTITION_BYTES).bit_length()
-    rows = "part int, block binary, hashes binary, counts binary"
-
-    def explode():
-        def work(block):
-            key, _, _, _, every = _block_grams(block, order)
-            distinct, counts = np.unique(kept_bits(every, bits), return_counts=True)
-            cut = np.searchsorted(distinct, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits)).tolist() + [len(distinct)]
-            parts = [p for p in range(1 << bits) if cut[p + 1] > cut[p]]
-            return pa.RecordBatch.from_arrays([
-                pa.array(parts, pa.int32()),
-                pa.array([key] * len(parts), pa.binary()),
-                pa.array([pack_hashes(distinct[cut[p] : cut[p + 1]], bits) for p in parts], pa.binary()),
-                pa.array([pack_counts(counts[cut[p] : cut[p + 1]]) for p in parts], pa.binary()),
-            ], ["part", "block", "hashes", "counts"])
-
-        return work
+    bits = partition_bits(size)
+    folder = fresh_folder(docs.sparkSession, "gram-counts")
+    blocks = write_blocks(docs, folder, size)
+
+    def add(key, table):
+        distinct, total, _, _ = _summed(table, key[0].as_py(), bits)
+        return pa.table({"part": pa.array([key[0].as_py()], pa.int32()), "hashes": pa.array([pack_hashes(distinct, bits)], pa.binary()), "counts": pa.array([pack_counts(total)], pa.binary())})
+
+    rows = explode_grams(blocks, bits, order).groupBy("part").applyInArrow(add, "part int, hashes binary, counts binary")
+    words = blocks.agg(F.sum("words").alias("n")).first()["n"] or 0
+    out = written(rows.select("*", F.lit(bits).alias("bits"), F.lit(words).cast("bigint").alias("words")), fresh_folder(docs.sparkSession, "count-table"))
+    remove_folder(docs.sparkSession, folder)
+    return out
 
-    def count_and_join(key, table):
-        part = key[0].as_py()
-        lists = [unpack_hashes(h.as_py(), part, bits) for h in table.column("hashes")]
-        counts = np.concatenate([unpack_counts(c.as_py()) for c in table.column("counts")])
-        distinct, back = np.unique(np.concatenate(lists), return_inverse=True)
-        total = np.zeros(len(distinct), np.int64)
-        np.add.at(total, back, counts)
-        joined, at, out = total[back], 0, []
-        for h in lists:
-            out.append(pack_counts(joined[at : at + len(h)]))
-            at += len(h)
-        return pa.table({"block": table.column("block"), "part": table.column("part"), "counts": pa.array(out, pa.binary())})
-
-    def texts():
-        import zstandard
 
-        packer = zstandard.ZstdCompressor(level=3)
+def score_documents(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, exclude_self: bool = True, counts: DataFrame | None = None) -> DataFrame:
+    """(doc_id, n_words, log_score, mean_log_score) of every row, in natural logarithms.
 
-        def work(block):
-            key = _block_grams(block, 1)[0]
-            with pa.BufferOutputStream() as sink:
-                with pa.ipc.new_stream(sink, block.schema) as writer:
-                    writer.write_batch(block)
-                data = packer.compress(sink.getvalue())
-            return pa.RecordBatch.from_arrays([pa.array([key], pa.binary()), pa.array([-1], pa.int32()), pa.array([data], pa.binary())], ["block", "part", "counts"])
+    With ``counts`` (a table of :func:`count_table` of the same order) the documents are scored by that
+    table, as strangers to it, whatever ``exclude_self`` says.
+    """
+    spark = docs.sparkSession
+    size = docs.agg(F.sum(F.octet_length("text")).alias("n")).first()["n"] or 0
+    folder = fresh_folder(spark, "backoff")
+    blocks = write_blocks(docs, folder, size)
+    if counts is None:
+        bits = partition_bits(size)
+        corpus = blocks.agg(F.sum("words").alias("n")).first()["n"] or 0
+    else:
+        head = counts.select("bits", "words").first()
+        bits, corpus = head or (partition_bits(0), 0)
+        exclude_self = False
 
-        return work
+    def count_and_join(key, table):
+        _, total, back, sizes = _summed(table, key[0].as_py(), bits)
+        joined = total[back]
+        return _answers(table, np.split(joined, np.cumsum(sizes)[:-1]))
 
-    def score(key, table):
-        import zstandard
+    def look_up(key, table, known):
+        part = key[0].as_py()
+        lists = [unpack_hashes(h.as_py(), part, bits) for h in table.column("hashes")]
+        if not lists:
+            return _answers(table, [])
+        if not known.num_rows:
+            return _answers(table, [np.zeros(len(x), np.int64) for x in lists])
+        there, total = unpack_hashes(known.column("hashes")[0].as_py(), part, bits), unpack_counts(known.column("counts")[0].as_py())
+        place = [np.minimum(np.searchsorted(there, x), len(there) - 1) for x in lists]
+        return _answers(table, [np.where(there[k] == x, total[k], 0) for k, x in zip(place, lists, strict=True)])
 
+    def score(key, table):
         part = table.column("part").to_pylist()
         data = table.column("counts")
         answers = {p: k for k, p in enumerate(part) if p >= 0}
         out = []
         for k in (k for k, p in enumerate(part) if p < 0):
-            block = pa.ipc.open_stream(zstandard.ZstdDecompressor().decompress(data[k].as_py())).read_next_batch()
-            _, hashes, before, grams, every = _block_grams(block, order)
+            block, hashes, before = _read_block(data[k].as_py())
+            grams, every = _grams(hashes, before, order)
             distinct, back = np.unique(kept_bits(every, bits), return_inverse=True)
-            counts = [unpack_counts(data[answers[p]].as_py()) for p in sorted(answers)]
-            total = np.concatenate(counts) if counts else np.zeros(0, np.int64)
+            known = [unpack_counts(data[answers[p]].as_py()) for p in sorted(answers)]
+            total = np.concatenate(known) if known else np.zeros(0, np.int64)
             if len(total) != len(distinct):
-                raise ValueError("the documents were not the same when they were read again")
+                raise ValueError("a block's n-grams were not all answered")
             n = np.diff(before)
             sums = document_scores(grams, total[back], before, len(hashes), corpus, alpha, exclude_self)
             mean = pa.array(sums / np.maximum(n, 1), mask=n == 0)
-            out.append(pa.table({"doc_id": block.column(0).cast(pa.int64()), "n_words": pa.array(n, pa.int64()), "log_score": pa.array(sums), "mean_log_score": mean}))
+            out.append(pa.table({"doc_id": block.column(0), "n_words": pa.array(n, pa.int64()), "log_score": pa.array(sums), "mean_log_score": mean}))
         return pa.concat_tables(out)
 
-    plain = docs.select("doc_id", "text")
-    corpus = _corpus_words(plain)
-    exploded = map_blocks(plain, ["doc_id", "text"], rows, explode, max_bytes=BLOCK_BYTES)
-    answered = exploded.groupBy("part").applyInArrow(count_and_join, "block binary, part int, counts binary")
-    stored = map_blocks(plain, ["doc_id", "text"], "block binary, part int, counts binary", texts, max_bytes=BLOCK_BYTES)
-    return answered.union(stored).groupBy("block").applyInArrow(score, "doc_id bigint, n_words bigint, log_score double, mean_log_score double")
-
-
-def _corpus_words(docs: DataFrame) -> int:
-    """Words of the whole corpus."""
-
-    def make():
-        def work(block):
-            raw, offsets = utf8_buffer(block.column(1))
-            low = wordarrays.IS_WORD[wordarrays.LOWER[raw]]
-            begins = low.copy()
-            begins[1:] &= ~low[:-1]
-            cuts = offsets[1:-1]
-            cuts = np.unique(cuts[(cuts > 0) & (cuts < len(raw))])
-            return pa.RecordBatch.from_arrays([pa.array([int(begins.sum()) + int((low[cuts] & low[cuts - 1]).sum())], pa.int64())], ["n"])
-
-        return work
-
-    return map_blocks(docs, ["doc_id", "text"], "n bigint", make, max_bytes=BLOCK_BYTES).agg(F.sum("n").alias("n")).first()["n"] or 0
+    runs = explode_grams(blocks, bits, order).groupBy("part")
+    answered = runs.applyInArrow(count_and_join, _ANSWERS) if counts is None else runs.cogroup(counts.select("part", "hashes", "counts").groupBy("part")).applyInArrow(look_up, _ANSWERS)
+    stored = blocks.select("block", F.lit(-1).alias("part"), F.col("texts").alias("counts"))
+    out = written(answered.union(stored).groupBy("block").applyInArrow(score, _SCORES), fresh_folder(spark, "scores"))
+    remove_folder(spark, folder)
+    return out
 
 
 def document_scores(grams, counts: np.ndarray, before: np.ndarray, n_words: int, corpus: int, alpha: float, exclude_self: bool) -> np.ndarray:
