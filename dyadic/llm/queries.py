@@ -21,29 +21,42 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = license_scan.scan(documents(spark, sf_dir).select("doc_id", "text"))
-    return out.select("doc_id", "n_sentences", F.array_join("ids", ",").alias("ids"), F.array_join("licenses", ",").alias("licenses"), "n_matches")
+    return out.select("doc_id", "n_known", F.array_join("ids", ",").alias("ids"), F.array_join("licenses", ",").alias("licenses"), "n_matches")
 
 
 def op1_sql() -> str:
-    """The catalogue and the rules as SQL: for each rule the least position of each next step."""
+    """The catalogue and the rules as SQL: joins from each first sentence to the nearest next steps before another first one."""
     text = lambda x: "'" + x.replace("'", "''") + "'"
     known = ", ".join(f"({text(a)}, {text(b)})" for a, b in license_scan.catalogue_rows())
-    rules = []
-    for name, steps in license_scan.RULES:
-        inner = f"SELECT doc_id, pos AS p FROM found WHERE id = {text(steps[0])}"
-        for step in steps[1:]:
-            inner = f"SELECT a.doc_id, a.p AS q, min(g.pos) AS p FROM ({inner}) a JOIN found g ON g.doc_id = a.doc_id AND g.id = {text(step)} AND g.pos > a.p AND g.pos <= a.p + 1 + {license_scan.GAP} GROUP BY ALL"
-        rules.append(f"SELECT doc_id, {text(name)} AS license, count(*) AS n FROM ({inner}) GROUP BY doc_id")
+    rules = license_scan.ordered_rules()
+    used = [i for _, steps in rules for i in steps]
+    alone = [(name, steps[0]) for name, steps in rules if len(steps) == 1 and used.count(steps[0]) == 1]
+    singles = ", ".join(f"({text(i)}, {text(name)})" for name, i in alone)
+    views, hits, left = [], [f"SELECT doc_id, license FROM found JOIN (VALUES {singles}) AS r(id, license) USING (id)"], "found"
+    for k, (name, steps) in enumerate(x for x in rules if (x[0], x[1][0]) not in alone or len(x[1]) > 1):
+        chain = f"SELECT doc_id, o AS o0, pos, lead(o) OVER (PARTITION BY doc_id ORDER BY o) AS stop FROM {left} WHERE id = {text(steps[0])}"
+        for n, step in enumerate(steps[1:], 1):
+            before = ", ".join(f"c.o{m}" for m in range(n))
+            chain = f"SELECT c.doc_id, {before}, min(g.o) AS o{n}, min(g.pos) AS pos, c.stop FROM ({chain}) c JOIN {left} g ON g.doc_id = c.doc_id AND g.id = {text(step)} AND g.o > c.o{n - 1} AND g.o < coalesce(c.stop, 1e15) AND g.pos <= c.pos + 1 + {license_scan.GAP} GROUP BY c.doc_id, {before}, c.stop"
+        views.append(f"rule{k} AS MATERIALIZED ({chain})")
+        places = ", ".join(f"o{m}" for m in range(len(steps)))
+        views.append(f"left{k} AS MATERIALIZED (SELECT * FROM {left} f WHERE NOT EXISTS (SELECT 1 FROM (SELECT doc_id, unnest([{places}]) AS o FROM rule{k}) t WHERE t.doc_id = f.doc_id AND t.o = f.o))")
+        hits.append(f"SELECT doc_id, {text(name)} FROM rule{k}")
+        left = f"left{k}"
+    signs = r"([.!?:;])[ \t\r\n]+|\n(?:[ \t\r#*;%/!<>|-]*\n)+"
     return rf"""
 WITH known(sentence, id) AS (VALUES {known}),
 cut AS (SELECT doc_id, unnest(parts) AS raw, unnest(range(len(parts))) AS pos
-        FROM (SELECT doc_id, string_split(regexp_replace(text, '([.!?:;])[ \t\r]+', '\1' || chr(10), 'g'), chr(10)) AS parts FROM documents)),
-norm AS (SELECT doc_id, pos, trim(regexp_replace(translate(raw, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+', ' ', 'g')) AS sentence FROM cut),
-found AS (SELECT doc_id, pos, id FROM norm JOIN known USING (sentence)),
-hits AS ({" UNION ALL ".join(rules)}),
-per AS (SELECT doc_id, count(*) AS n_sentences, string_agg(id, ',' ORDER BY pos) AS ids FROM found GROUP BY doc_id),
-lic AS (SELECT doc_id, string_agg(DISTINCT license, ',' ORDER BY license) AS licenses, CAST(sum(n) AS BIGINT) AS n_matches FROM hits GROUP BY doc_id)
-SELECT d.doc_id, coalesce(n_sentences, 0) AS n_sentences, coalesce(ids, '') AS ids, coalesce(licenses, '') AS licenses, coalesce(n_matches, 0) AS n_matches
+        FROM (SELECT doc_id, string_split(regexp_replace(text, '{signs}', '\1' || chr(30), 'g'), chr(30)) AS parts FROM documents)),
+each AS (SELECT doc_id, pos, unnest(tries) AS raw, unnest(range(len(tries))) AS line
+         FROM (SELECT doc_id, pos, CASE WHEN contains(raw, chr(10)) THEN list_concat([raw], string_split(raw, chr(10))) ELSE [raw] END AS tries FROM cut)),
+norm AS (SELECT doc_id, pos, line, trim(regexp_replace(translate(raw, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x00-\x2F\x3A-\x60\x7B-\x7F]+', ' ', 'g')) AS sentence FROM each),
+found AS MATERIALIZED (SELECT doc_id, pos, id, row_number() OVER (PARTITION BY doc_id ORDER BY pos, line) AS o FROM norm JOIN known USING (sentence)),
+{", ".join(views)},
+hits AS ({" UNION ALL ".join(hits)}),
+per AS (SELECT doc_id, count(*) AS n_known, string_agg(id, ',' ORDER BY o) AS ids FROM found GROUP BY doc_id),
+lic AS (SELECT doc_id, string_agg(DISTINCT license, ',' ORDER BY license) AS licenses, count(*) AS n_matches FROM hits GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n_known, 0) AS n_known, coalesce(ids, '') AS ids, coalesce(licenses, '') AS licenses, coalesce(n_matches, 0) AS n_matches
 FROM documents d LEFT JOIN per ON d.doc_id = per.doc_id LEFT JOIN lic ON d.doc_id = lic.doc_id
 """
 
