@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import row_blocks, utf8_buffer
+from dyadic.llm.common import free_names, row_blocks, utf8_buffer
 
 WINDOW = 13
 SAMPLE = 8
@@ -277,30 +277,32 @@ def find_phrases(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, sh
 
 def _merged(docs: DataFrame, parts: list[DataFrame]) -> DataFrame:
     """Blocks of phrases together: only rows with hits meet, keyed by id and text hash; spans are merged by bytes, words counted anew."""
-    key = [F.col("doc_id").alias("_doc"), F.xxhash64("text").alias("_tag")]
     hits = None
     for part in parts:
-        part = part.where(F.size("items") > 0).select(*key, "spans", "items", "text")
+        part = part.where(F.size("items") > 0).select("doc_id", F.xxhash64("text").alias("tag"), "spans", "items", "text")
         hits = part if hits is None else hits.union(part)
-    span_type = T._parse_datatype_string(SPANS)
-
-    @F.udf(span_type)
-    def unite(spans, text):
-        merged = []
-        for x in sorted(((s["first_byte"], s["end_byte"]) for s in spans)):
-            if merged and x[0] < merged[-1][1]:
-                merged[-1] = (merged[-1][0], max(merged[-1][1], x[1]))
-            else:
-                merged.append(x)
-        data = text.encode()
-        count = lambda a, b: len(wordarrays.words(np.frombuffer(data[a:b], np.uint8), np.array([0, b - a]))[0])
-        return [(a, b, count(a, b)) for a, b in merged]
-
-    joint = hits.groupBy("_doc", "_tag").agg(F.flatten(F.collect_list("spans")).alias("all_spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("all_items"), F.first("text").alias("all_text"))
-    joint = joint.select("_doc", "_tag", unite("all_spans", "all_text").alias("all_spans"), "all_items").hint("shuffle_hash")
+    grouped = hits.groupBy("doc_id", "tag").agg(F.flatten(F.collect_list(F.transform("spans", lambda x: F.struct(x["first_byte"].alias("a"), x["end_byte"].alias("b"))))).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"), F.first("text").alias("text"))
+    types = pa.list_(pa.struct([(c, pa.int64()) for c in ("first_byte", "end_byte", "words")]))
+
+    def unite(batches):
+        for batch in batches:
+            out = []
+            for spans, text in zip(batch.column(2).to_pylist(), batch.column(4), strict=True):
+                data, merged = np.frombuffer(text.as_buffer(), np.uint8), []
+                for a, b in sorted((x["a"], x["b"]) for x in spans):
+                    if merged and a < merged[-1][1]:
+                        merged[-1][1] = max(merged[-1][1], b)
+                    else:
+                        merged.append([a, b])
+                out.append([(a, b, len(wordarrays.words(data[a:b], np.array([0, b - a]))[0])) for a, b in merged])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, types), batch.column(3)], ["doc_id", "tag", "spans", "items"])
+
     base = parts[0]
-    out = base.join(joint, F.col("doc_id").eqNullSafe(F.col("_doc")) & (F.xxhash64("text") == F.col("_tag")), "left")
-    return out.select(*(F.col(c) for c in base.columns if c not in ("spans", "items")), F.coalesce("all_spans", F.array().cast(SPANS)).alias("spans"), F.coalesce("all_items", F.array().cast("array<string>")).alias("items"))
+    doc, tag, all_spans, all_items = free_names(base.columns, "doc_of", "tag_of", "all_spans", "all_items")
+    kind = base.schema["doc_id"].dataType.simpleString()
+    joint = grouped.mapInArrow(unite, f"doc_id {kind}, tag bigint, spans {SPANS}, items array<string>").toDF(doc, tag, all_spans, all_items).hint("shuffle_hash")
+    out = base.join(joint, F.col("doc_id").eqNullSafe(F.col(doc)) & (F.xxhash64("text") == F.col(tag)), "left")
+    return out.select(*(F.col(f"`{c}`") for c in base.columns if c not in ("spans", "items")), F.coalesce(all_spans, F.array().cast(SPANS)).alias("spans"), F.coalesce(all_items, F.array().cast("array<string>")).alias("items"))
 
 
 def remove_spans(text: str, spans: list[tuple[int, int]]) -> str:
