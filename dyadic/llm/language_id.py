@@ -7,8 +7,10 @@ contexts. A text gets the language of least cross-entropy per character, and is
 rejected if that exceeds a limit calibrated on labelled texts that were not fitted.
 
 The models are fitted on a bounded sample of labelled rows: about ``PER_LANGUAGE``
-rows of each of at most ``MAX_LANGUAGES`` languages, chosen by a hash of the id,
-leaving out texts of over ``MAX_CHARS``. Prediction covers whole texts of all rows.
+rows of each of at most ``MAX_LANGUAGES`` languages (the most frequent; rarer ones are
+not learned, so their texts are rejected or taken for a learned one), chosen by a hash of
+the id, leaving out texts of over ``MAX_CHARS``, and at most ``SAMPLE_CHARS`` characters of
+all languages together, an equal part of each. Prediction covers whole texts of all rows.
 
 Defined results: null text or text without a letter is ``und`` with score 0 and
 rejected; ties go to the language first in alphabetical order; without any
@@ -32,8 +34,11 @@ ORDER = 5
 PER_LANGUAGE = 600
 MAX_LANGUAGES = 64
 MAX_CHARS = 20_000
+SAMPLE_CHARS = 16_000_000
 #: Nats per character that a text may always exceed the mean of its language by: a text that mixes learned languages stays.
 LEAST_EXCESS = 1.0
+#: The same for short texts, over the square root of their length.
+LEAST_SHORT = 4.0
 UNKNOWN = "und"
 BLOCK_BYTES = 1 << 20
 
@@ -72,9 +77,9 @@ def gram_hashes(points: np.ndarray, cuts: np.ndarray, order: int):
     np.cumsum(values * up[: len(values)], out=sums[1:])
     odd = np.uint64(0x9E3779B97F4A7C15)
 
-    def hashed(last: np.ndarray, length: int, end: int = 1):
+    def hashed(last: np.ndarray, length: int):
         start = np.maximum(last - length + 1, begin[last])
-        stop = last + end
+        stop = last + 1
         return wordarrays.mixed((sums[stop] - sums[start]) * down[start] + np.maximum(stop - start, 0).astype(np.uint64) * odd)
 
     return hashed, begin
@@ -130,7 +135,7 @@ class Models:
                     keys, one, count = np.unique(hashed(longer, k), return_index=True, return_counts=True)
                     last = longer[one]
                 longer = last
-                counted[k][l] = (keys, count, hashed(last, k - 1, 0) if k > 1 else np.zeros(len(last), np.uint64), hashed(last, k - 1) if k > 1 else np.zeros(len(last), np.uint64))
+                counted[k][l] = (keys, count, hashed(last - 1, k - 1) if k > 1 else np.zeros(len(last), np.uint64), hashed(last, k - 1) if k > 1 else np.zeros(len(last), np.uint64))
         width = len(self.languages)
         all_keys, all_rows, ctx_keys, ctx_rows = [], [], [], []
         lower = None
@@ -190,7 +195,7 @@ class Models:
             score[todo_k[hit]] += self.grams.rows[row[hit]]
             missed = todo_k[~hit]
             if k > 1:
-                row = self.contexts.find(hashed(missed, k - 1, 0))
+                row = self.contexts.find(hashed(missed - 1, k - 1))
                 known = row >= 0
                 score[missed[known]] += self.contexts.rows[row[known]]
             else:
@@ -200,7 +205,7 @@ class Models:
         return -total / np.maximum(n, 1)[:, None], n, n_letters
 
     def calibrate(self, samples: dict[str, list[str]]) -> None:
-        """Limits of the cross-entropy by language: mean, and what long and short texts exceed it by at the 99.9th percentile."""
+        """Limits of the cross-entropy by language: mean, and what long and short texts exceed it by at the 99.9th percentile (short ones: and half as much again)."""
         self.limits = np.full((len(self.languages), 3), np.inf)
         for l, name in enumerate(self.languages):
             texts = samples.get(name) or []
@@ -214,7 +219,7 @@ class Models:
             long = n >= 200
             a = float(np.quantile(far[long], 0.999)) if long.any() else 0.0
             b = float(np.quantile(np.maximum(far - max(a, 0), 0) * np.sqrt(n), 0.999))
-            self.limits[l] = mean, 1.5 * max(a, LEAST_EXCESS), 1.5 * max(b, 2.0)
+            self.limits[l] = mean, max(a, LEAST_EXCESS), 1.5 * max(b, LEAST_SHORT)
 
     def predict(self, texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
         """Language, score and rejection of each text."""
@@ -241,7 +246,9 @@ def sample_rows(docs: DataFrame, per_language: int = PER_LANGUAGE, max_languages
     spot = F.pmod(F.xxhash64(F.lit(11), "doc_id"), F.lit(1 << 30))
     few = usable.where(spot < F.coalesce(share[F.col("lang")], F.lit(0.0)) * (1 << 30)).where(F.col("text").isNotNull() & (F.length("text") <= MAX_CHARS)).select("lang", "doc_id", "text", spot.alias("spot"))
     first = Window.partitionBy("lang").orderBy("spot", "doc_id", "text")
-    rows = few.withColumn("k", F.row_number().over(first)).where(F.col("k") <= per_language).select("lang", "text", "k").collect()
+    chars = F.sum(F.length("text")).over(first.rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    chosen = few.withColumn("k", F.row_number().over(first)).where(F.col("k") <= per_language)
+    rows = chosen.withColumn("chars", chars).where(F.col("chars") <= SAMPLE_CHARS // len(counts)).select("lang", "text", "k").collect()
     out: dict[str, list[str]] = {}
     for r in sorted(rows, key=lambda r: (r["lang"], r["k"])):
         out.setdefault(r["lang"], []).append(r["text"])
