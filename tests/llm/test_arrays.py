@@ -186,8 +186,8 @@ def test_order_min_hash_similarity():
     assert order_minhash.similarity(a, moved) == 0  # order decides
     assert order_minhash.similarity(a, moved, moved=True) > 0.9  # by its shingles
     assert order_minhash.similarity(a, a[:150]) < 0.8
-    keys = order_minhash.Sketcher().keys(order_minhash.labelled(order_minhash.shingles(a)))
-    same = (keys == order_minhash.Sketcher().keys(order_minhash.labelled(order_minhash.shingles(b)))).mean()
+    keys = order_minhash.Sketcher(3, 18).keys(order_minhash.labelled(order_minhash.shingles(a)))
+    same = (keys == order_minhash.Sketcher(3, 18).keys(order_minhash.labelled(order_minhash.shingles(b)))).mean()
     assert same > 0.7
 
 

@@ -2,6 +2,7 @@
 
 import hashlib
 import math
+import textwrap
 import zlib
 from collections import Counter
 
@@ -36,6 +37,17 @@ def test_line_dedup(docs, empty):
     assert by[2]["n_lines"] == 1 and by[2]["text"] == "" and by[None]["text"] == "the cat sat on the mat"
     assert by[5]["text"] == LONG and by[1]["first"] == "extra"
     assert line_dedup.dedup_lines(empty).count() == 0
+    names = ["drops", "gone", "doc_of", "tag_of", "n_lines", "tag", "pos", "h1", "hot_first", "_doc", "_tag"]
+    clashing = line_dedup.dedup_lines(docs.select("doc_id", "text", *(F.lit(k).alias(c) for k, c in enumerate(names))))
+    assert clashing.columns == ["doc_id", "text", *(c for c in names if c != "n_lines"), "n_lines", "n_dropped"]
+    assert sorted(r["n_dropped"] for r in clashing.collect()) == sorted(r["n_dropped"] for r in out) and clashing.first()["drops"] == 0
+
+
+def test_line_dedup_of_a_frequent_line(spark):
+    """One line is a third of all: its slices agree on the first document."""
+    rows = [(i, f"the same line everywhere\nline {i} of its own\nand one more {i}") for i in range(900, 0, -1)]
+    out = {r["doc_id"]: r["n_dropped"] for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert out == {i: int(i > 1) for i in range(1, 901)}
 
 
 def test_license_scan(spark, docs, empty):
@@ -48,8 +60,27 @@ def test_license_scan(spark, docs, empty):
     assert license_scan.scan(docs).count() == len(ROWS) and license_scan.scan(empty).count() == 0
 
 
+def test_every_licence_rule_on_wrapped_comments(spark):
+    """Each rule's text, wrapped and behind comment signs, gives that licence alone; BSD-3 is not BSD-2 as well."""
+    wordings = {}
+    for name, text in license_scan.SENTENCES:
+        wordings.setdefault(name, []).append(text)
+    rows, want = [], []
+    for license, steps in license_scan.RULES:
+        for turn in range(max(len(wordings[x]) for x in steps)):
+            whole = [wordings[x][min(turn, len(wordings[x]) - 1)] for x in steps]
+            for sign in ("", " * ", "# "):
+                rows.append((len(rows), "\n".join(f"{sign}{line}" for part in whole for line in [*textwrap.wrap(part, 76), ""])))
+                want.append([license])
+    rows += [(len(rows), "A heading\nAll rights reserved\nReleased under the MIT License"), (len(rows) + 1, "no licence\nat all.")]
+    want += [["MIT", "Proprietary"], []]
+    got = {r["doc_id"]: r["licenses"] for r in license_scan.scan(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert [got[i] for i in range(len(rows))] == want
+
+
 def test_language_id(spark, docs, empty):
-    rows = [(i, ("the house is on the hill " if i % 2 else "la maison est sur la colline ") * (1 + i % 5), "en" if i % 2 else "fr") for i in range(400)]
+    r, some = np.random.default_rng(4), {"en": "the house is on the hill where a dog and that man sit at dawn or go to the old shop".split(), "fr": "la maison est sur une colline où le chien et cet homme sont assis chez eux ou vont au bourg".split()}
+    rows = [(i, " ".join(r.choice(some["en" if i % 2 else "fr"], int(r.integers(3, 30)))), "en" if i % 2 else "fr") for i in range(400)]
     train = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
     models = language_id.fit(train)
     out = {r["text"]: r for r in language_id.identify(docs, models, docs.columns).collect()}
@@ -89,8 +120,9 @@ def test_components_of_a_chain(spark):
 def test_decontamination(spark, docs, empty):
     items = [(1, "the cat sat"), (2, LONG[:200]), (3, None), (10, "the cat sat on the mat second line of text and more words")]
     bench = spark.createDataFrame(items, "item_id bigint, text string")
-    for block_words in (fm_index.BLOCK_WORDS, 20):
-        out = fm_index.find_phrases(docs, bench, block_words=block_words).collect()
+    clashing = docs.select("doc_id", "text", *(F.lit(1).alias(c) for c in ("doc_of", "tag_of", "_doc", "_tag", "all_spans", "all_text", "tag")))
+    for table, block_words in ((docs, fm_index.BLOCK_WORDS), (docs, 20), (clashing, 20)):
+        out = fm_index.find_phrases(table, bench, block_words=block_words).collect()
         assert len(out) == len(ROWS)
         for r in out:
             words, hit, found = brute_hits([r["text"]], items)[0]
@@ -133,7 +165,7 @@ def test_token_store(spark, docs, empty):
 
 @pytest.mark.parametrize("alone", [True, False])
 def test_backoff_scores(spark, docs, empty, alone):
-    rows = [(i, t) for i, t, _ in ROWS if t != LONG] + [(8, "the cat sat on a hat and the cat sat on the mat")]
+    rows = [(i, t) for i, t, _ in ROWS] + [(8, "the cat sat on a hat and the cat sat on the mat")]
     table = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(3)
     grams = lambda w: Counter(tuple(w[i : i + k]) for k in (1, 2, 3) for i in range(len(w) - k + 1))
     words = [WORD.findall(lower(t or "")) for _, t in rows]
@@ -162,6 +194,26 @@ def test_backoff_scores(spark, docs, empty, alone):
     assert ngram_lm.score_documents(empty).count() == 0
 
 
+def test_backoff_scores_by_a_table(spark):
+    """Documents scored by a written table of other documents, and by their own corpus without leaving themselves out."""
+    rows = [(i, f"the cat {i % 3} sat on the mat {i % 5} again") for i in range(30)] + [(40, LONG), (41, None)]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string")
+    own = {r["doc_id"]: r["log_score"] for r in ngram_lm.score_documents(table, exclude_self=False).collect()}
+    counts = ngram_lm.count_table(table)
+    by_table = {r["doc_id"]: r["log_score"] for r in ngram_lm.score_documents(table, counts=counts).collect()}
+    assert by_table == pytest.approx(own) and len(own) == 32
+    strange = ngram_lm.score_documents(spark.createDataFrame([(1, "zzz yyy")], "doc_id bigint, text string"), counts=counts).first()
+    n = counts.first()["words"]
+    assert strange["log_score"] == pytest.approx(2 * math.log(1 / n) + math.log(0.4))
+
+
+def test_rows_of_blocks_and_partitions_grow_with_the_corpus():
+    for size in (1 << 30, 30 << 30, 100 << 40):
+        edge = ngram_lm.edge_bytes(size)
+        assert (size / edge) * 2 ** ngram_lm.partition_bits(size) <= max(2 * size / ngram_lm.ROW_BYTES, size / edge * 2 * size / edge)
+    assert ngram_lm.edge_bytes(100 << 40) < 160 << 20
+
+
 def test_flac_documents(docs, empty):
     media = flac.encode_texts(docs)
     out = flac.decode_features(media).collect()
@@ -211,7 +263,7 @@ def test_links_do_not_depend_on_leaders(spark, monkeypatch):
     nobody = lambda inside, turn: inside.selectExpr("doc_id as a", "doc_id as b").where("false")
     monkeypatch.setattr(order_minhash, "_star", nobody)
     monkeypatch.setattr(order_minhash, "SMALL", 2)
-    monkeypatch.setattr(order_minhash, "BLOCK_MEMBERS", 4, raising=False)
+    monkeypatch.setattr(order_minhash, "BLOCK_MEMBERS", 4)
     got = {x["doc_id"]: x["class_id"] for x in order_minhash.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert got == {i: i - i % 3 for i in range(45)}
 
@@ -302,3 +354,149 @@ def test_pipeline_keeps_ids(spark, docs):
     ids = [np.frombuffer(r["ids"], "<u4").tolist() for r in out]
     assert sorted(b"".join(token[i] for i in x).decode() for x in ids) == sorted(t or "" for _, t, _ in ROWS)
     assert all(r["n_tokens"] == len(x) and r["ids_sha256"] == bpe.sha256_of(x) for r, x in zip(out, ids, strict=True))
+
+
+def test_html_slots_decide(spark):
+    """Pages without article, main or a listed word: the template finds the text; an empty one takes the boilerplate as well."""
+    page = "<body><div class=q1><a href=/>Start</a> <a href=/b>More {i}</a></div><div class=q2>The same slogan on every page.</div><div class=q3><h1>Title {i}</h1><p>Story {i} told in full.</p>{box}</div><div class=q4>Made by us</div></body>"
+    box = "<div class=q5>Also see <a href=x>this story and that one</a></div><p>End {i}.</p>"
+    rows = [(i, f"http://slots.example/{i}", page.format(i=i, box=box.format(i=i) if i % 2 else "")) for i in range(8)]
+    want = {i: f"Title {i}\nStory {i} told in full." + (f"\nEnd {i}." if i % 2 else "") for i in range(8)}
+    got = {r["page_id"]: r["text"] for r in html_template.extract_pages(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == want
+    for i, _, html in rows:
+        plain = html_template.extract(None, html)
+        assert plain != want[i] and set(want[i].split("\n")) < set(plain.split("\n"))
+
+
+def test_html_two_layouts_and_boxes_in_articles(spark):
+    """Each of two layouts has slots of its own; optional boxes in an article nest; many and unclosed elements, long pages."""
+    one = "<body><div class=top><a href=a>Home</a></div><article><h1>A{i}</h1><p>Text {i} one.</p>{box}<p>After {i}.</article><div class=x>Other {i} text</div></body>"
+    box = "<div class=follow><a href=f>Follow us</a> <a href=g>here</a></div><div class=comments><p>Reader {i} says</p></div>"
+    two = "<body><div class=head2>Always this line</div><div class=body2><h2>B{i}</h2><p>Words {i} two.</div><div class=foot2>Always that line</div></body>"
+    rows = [(i, f"http://two.example/{i}", one.format(i=i, box=box.format(i=i) if i % 3 else "")) for i in range(20)]
+    rows += [(100 + i, f"http://two.example/b{i}", two.format(i=i)) for i in range(5)]
+    rows += [(200, "http://deep.example/", "<b>" * 20000 + "x" + "</i>" * 20000 + "<p>y"), (201, "http://long.example/", "<article><p>" + "word &amp; " * 200000)]
+    table = spark.createDataFrame([(*r, 1, 2, "t") for r in rows], "page_id bigint, url string, html string, host int, slice int, template string")
+    got = {r["page_id"]: r["text"] for r in html_template.extract_pages(table).collect()}
+    assert [got[i] for i in range(20)] == [f"A{i}\nText {i} one.\nAfter {i}." for i in range(20)]
+    assert [got[100 + i] for i in range(5)] == [f"B{i}\nWords {i} two." for i in range(5)]
+    assert got[200] == "x\ny" and got[201] == ("word & " * 200000).strip()
+
+
+def test_html_templates_by_shuffle(spark, monkeypatch):
+    pages = [(i, f"http://h.example/{i}", PAGE % ("<li><a href=x>m</a></li>", i, "")) for i in range(40)] + [(90, None, "<p>a")]
+    monkeypatch.setattr(html_template, "TEMPLATE_BYTES", 0)
+    got = {r["page_id"]: r["text"] for r in html_template.extract_pages(spark.createDataFrame(pages, "page_id bigint, url string, html string")).collect()}
+    assert got == {i: f"Head {i}\nOne & two.\nThree four" for i in range(40)} | {90: "a"}
+
+
+def one_class_each(texts):
+    """Least id of each text's class: equal words, equal texts where there are none, and all pairs at 0.8 by a plain alignment."""
+    ids, words = list(texts), {i: WORD.findall(lower(t)) for i, t in texts.items()}
+    labels = {i: i for i in ids}
+    for n, i in enumerate(ids):
+        for j in ids[:n]:
+            if labels[i] != labels[j]:
+                a, b = words[i], words[j]
+                if a == b and (a or texts[i].strip() == texts[j].strip()) or (a and b and aligned(a, b) >= 0.8):
+                    low, high = sorted((labels[i], labels[j]))
+                    labels = {k: low if x == high else x for k, x in labels.items()}
+    return labels
+
+
+def test_pipeline_against_brute_force(spark, tmp_path):
+    """Nulls, empty and long texts, repeated rows, copies, shared lines and benchmark passages through all five stages."""
+    from dyadic import _tokenizer_assets
+    import tiktoken
+
+    import corpus_pipeline
+
+    r = np.random.default_rng(21)
+    syllables = ["la", "ri", "mo", "ten", "sa", "vor", "ke", "dun"]
+    words = ["".join(r.choice(syllables, r.integers(1, 4))) for _ in range(900)]
+    text = lambda n: "\n".join(" ".join(r.choice(words, 14)) for _ in range(n))
+    passage = " ".join(r.choice(words, 40))
+    rows = [[i, text(int(r.integers(1, 7)))] for i in range(60)]
+    for i in range(60, 75):
+        edited = rows[i - 60][1].split(" ")
+        edited[len(edited) // 2] = "changed"
+        rows.append([i, " ".join(edited)])
+    rows += [[i, f"{text(2)}\n{passage}"] for i in range(75, 79)]
+    rows += [[79, rows[3][1]], [80, None], [81, ""], [82, "12 !!"], [83, text(400)], [84, "one line that all of them share"], [85, f"{text(1)}\none line that all of them share\n{text(1)}"], [85, None]]
+    rows[-1][1] = rows[-2][1]
+    table = [(i, t, "xx", "s", len(t) if t is not None else None) for i, t in rows]
+    spark.createDataFrame(table, "doc_id bigint, text string, lang string, source string, n_chars bigint").repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([("b1", passage), ("b2", None)], "item_id string, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    documents = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    kept = sorted({(x["doc_id"], x["text"]) for x in corpus_pipeline.identify_language(spark, documents, str(tmp_path)).collect()})
+    assert {i for i, _ in kept} == set(range(86)) - {80, 81, 82}
+    strip = " \t\n\v\f\r"
+    first = {}
+    for i, t in kept:
+        for line in t.split("\n"):
+            first.setdefault(lower(line.strip(strip)), i)
+    texts = {i: "\n".join(x for x in t.split("\n") if len(x.strip(strip)) < 10 or first[lower(x.strip(strip))] == i) for i, t in kept}
+    labels = one_class_each(texts)
+    texts = {i: t for i, t in texts.items() if labels[i] == i}
+    hits = brute_hits(list(texts.values()), [("b1", passage)])
+    texts = {i: t for (i, t), (n, hit, _) in zip(texts.items(), hits, strict=True) if not (hit > 0 and 20 * hit >= n)}
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=bpe.read_ranks(_tokenizer_assets.path("byte_bpe_50k.tiktoken")), special_tokens={})
+    want = {i: library.encode_ordinary(t) for i, t in texts.items()}
+    out = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert len(out) == len(want)
+    assert {x["doc_id"]: np.frombuffer(x["ids"], "<u4").tolist() for x in out} == want
+    assert not {75, 60, 79} <= set(want)
+
+
+def test_pipeline_of_empty_tables(spark, tmp_path):
+    import corpus_pipeline
+
+    spark.createDataFrame([], "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([], "item_id string, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_language_entropies_by_a_plain_model():
+    """Interpolated Kneser-Ney written out with dictionaries gives the same cross-entropy."""
+    samples = {"a": ["the cat sat on the mat", "a cat and a hat", "that hat"], "b": ["le chat est la", "la table et le chat"]}
+    order = 3
+    models = language_id.Models(samples, order)
+    every = {name: [" " + " ".join("".join(c if c.isalpha() else " " for c in t.lower()).split()) for t in texts] for name, texts in samples.items()}
+    signs = max(len({t[i] for t in every[name] for i in range(1, len(t))} | {" "}) for name in every) + 1
+    for l, name in enumerate(sorted(samples)):
+        counts = [None] * (order + 1)
+        counts[order] = Counter(t[i - order + 1 : i + 1] for t in every[name] for i in range(order - 1, len(t)))
+        for k in range(order - 1, 0, -1):
+            counts[k] = Counter(g[1:] for g in counts[k + 1])
+
+        def chance(gram, counts=counts):
+            if not gram:
+                return 1.0 / signs
+            k = len(gram)
+            values = list(counts[k].values())
+            once, twice = values.count(1), values.count(2)
+            discount = once / max(once + 2 * twice, 1) if once else 0.5
+            total = sum(n for g, n in counts[k].items() if g[:-1] == gram[:-1])
+            if not total:
+                return chance(gram[1:])
+            kinds = sum(1 for g in counts[k] if g[:-1] == gram[:-1])
+            weight = min(max(discount * kinds, 1e-9) / total, 1.0)
+            return max(counts[k][gram] - discount, 0) / total + weight * chance(gram[1:])
+
+        for text in ("the chat", "mat hat", "zebra", "le mat"):
+            t = " " + text
+            want = -sum(math.log(chance(t[max(0, i - order + 1) : i + 1])) for i in range(1, len(t))) / len(text)
+            assert models.entropies([text])[0][0, l] == pytest.approx(want, abs=0.02)
+
+
+def test_a_language_that_was_not_learned_is_rejected():
+    """Invented languages of one script: texts of the one left out go, held-out and mixed texts of the others stay."""
+    r = np.random.default_rng(13)
+    sets = {name: ["".join(r.choice(list(letters), 2 + int(r.integers(0, 2)))) for _ in range(40)] for name, letters in (("a", "aeioubdlmnr"), ("b", "aeioughkstw"), ("c", "aeiouzxqvpf"))}
+    text = lambda name: " ".join("".join(r.choice(sets[name], int(r.integers(1, 3)))) for _ in range(120))
+    models = language_id.Models({n: [text(n) for _ in range(200)] for n in "ab"})
+    models.calibrate({n: [text(n) for _ in range(50)] for n in "ab"})
+    assert models.predict([text("c") for _ in range(40)])[2].mean() > 0.95
+    names, _, rejected = models.predict([text(n) for n in "ab" for _ in range(40)])
+    assert names == ["a"] * 40 + ["b"] * 40 and not rejected.any()
