@@ -4,6 +4,12 @@ Language ID (documents whose language is rejected go), line dedup (repeated line
 go), near-dedup (one document of each class stays), decontamination (documents
 contaminated by the benchmark go), byte-level BPE. All stages but the last return
 the columns of documents; where a stage changes ``text``, it sets ``n_chars``.
+
+Defined results: rows with a null text, or one without a letter, go with the first stage,
+as their language is none; texts that line dedup empties are empty from there on, and
+near-dedup leaves one of them; a row with a null id keeps its lines and is no near
+duplicate; of repeated rows one comes out; ties go to the least id; an empty table gives an
+empty result, and an empty benchmark contaminates nothing.
 """
 
 from __future__ import annotations
@@ -55,7 +61,7 @@ STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] =
     ("byte_bpe", encode),
 ]
 
-#: No SQL expresses the models, sketches and merges; tests/llm compares run() with a brute-force version.
+#: No SQL expresses the models, sketches and merges; tests/llm compares what run() makes of the documents that language ID keeps with a brute-force version.
 ORACLE_SQL: str | None = None
 
 
