@@ -13,6 +13,10 @@ from dyadic.plans.spec import CubeSpec
 from dyadic.sources.shared import checkpointed
 
 
+#: Ranges of a scan, and buckets of a histogram: the side of a join that has no key and is broadcast.
+RANGES = 100_000
+
+
 def multipass(cells: DataFrame, spec: CubeSpec, m: int, cut: bool = False) -> DataFrame:
     """Pass-based standard transform: a dimension after the other, m levels a pass; every pass reads and rewrites the data.
 
@@ -118,17 +122,22 @@ def scan_range_sum(cells: DataFrame, d: int, ranges: DataFrame) -> DataFrame:
     on = F.lit(True)
     for i in range(d):
         on = on & (F.col(f"x{i}") >= F.col(f"l{i}")) & (F.col(f"x{i}") < F.col(f"r{i}"))
+    if ranges.limit(RANGES + 1).count() > RANGES:
+        raise ValueError(f"a scan answers at most {RANGES} ranges; more are for the transform")
     sums = cells.join(F.broadcast(ranges), on).groupBy("q").agg(F.sum("v").alias("s"))
     return ranges.select("q").join(sums, "q", "left").select("q", F.coalesce("s", F.lit(0).cast("bigint")).cast("double").alias("value"))
 
 
-def sample_range_sum(cells: DataFrame, d: int, ranges: DataFrame, share: float, seed: int = 7) -> DataFrame:
-    """Estimates from a uniform sample of cells."""
-    return scan_range_sum(cells.sample(share, seed), d, ranges).withColumn("value", F.col("value") / share)
+def sample_range_sum(cells: DataFrame, d: int, ranges: DataFrame, share: float) -> DataFrame:
+    """Estimates from a uniform sample of cells, chosen by a hash of their address: the same cells at every run."""
+    mark = F.substring(F.md5(F.concat_ws(",", *[F.col(f"x{i}").cast("string") for i in range(d)]).cast("binary")), 1, 4)
+    return scan_range_sum(cells.where(mark < f"{round(share * 65536):04x}"), d, ranges).withColumn("value", F.col("value") / share)
 
 
 def histogram_range_sum(cells: DataFrame, n: int, buckets: int, ranges: DataFrame) -> DataFrame:
     """1-d estimates from an equi-width histogram, uniform inside buckets."""
+    if buckets > RANGES:
+        raise ValueError(f"at most {RANGES} buckets")
     width = (1 << n) // buckets
     bars = cells.groupBy(F.floor(F.col("x0") / width).alias("h")).agg(F.sum("v").alias("s"))
     joined = ranges.join(F.broadcast(bars), (F.col("h") * width < F.col("r0")) & ((F.col("h") + 1) * width > F.col("l0")))

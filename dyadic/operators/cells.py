@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from dyadic.functions.address import col
+from dyadic.sources.shared import written
 
 #: A dictionary of codes is broadcast up to so many values.
 DICTIONARY_ROWS = 100_000
@@ -42,12 +43,37 @@ def cents(value: str) -> Column:
 def by_dict(df: DataFrame, column: str, name: str) -> DataFrame:
     """Adds the rank of a categorical value in alphabetical order.
 
-    The distinct values are a table; it is broadcast behind a check of its size.
+    The distinct values are a table (counted when the plan is made); few are ranked in one window
+    and broadcast, many by ranges and joined by a shuffle.
     """
     values = df.select(column).where(F.col(column).isNotNull()).distinct()
-    ranked = values.withColumn(name, (F.row_number().over(Window.orderBy(column)) - 1).cast("bigint"))
-    few = values.limit(DICTIONARY_ROWS + 1).count() <= DICTIONARY_ROWS
-    return df.join(F.broadcast(ranked) if few else ranked, column)
+    if values.limit(DICTIONARY_ROWS + 1).count() <= DICTIONARY_ROWS:
+        ranked = values.withColumn(name, (F.row_number().over(Window.orderBy(column)) - 1).cast("bigint"))
+        return df.join(F.broadcast(ranked), column)
+    return df.join(range_ranked(values, column, name), column)
+
+
+def range_ranked(values: DataFrame, column: str, name: str) -> DataFrame:
+    """Ranks of many distinct values: ranked inside range partitions, after the numbers of values before each."""
+    part = free(values.columns, "part")
+    ranged = written(values.repartitionByRange(column).withColumn(part, F.spark_partition_id()), "ranks")
+    sizes = sorted((r[0], r[1]) for r in ranged.groupBy(part).count().collect())  # a row a partition
+    before, total = [], 0
+    for k, n in sizes:
+        before.append(F.struct(F.lit(k).alias(part), F.lit(total).cast("bigint").alias(name)))
+        total += n
+    if not before:
+        return values.withColumn(name, F.lit(0).cast("bigint"))
+    offsets = values.sparkSession.range(1).select(F.inline(F.array(*before)))
+    inside = F.row_number().over(Window.partitionBy(part).orderBy(column)) - 1
+    return ranged.withColumn("inside", inside).join(F.broadcast(offsets), part).select(column, (F.col(name) + F.col("inside")).alias(name))
+
+
+def free(columns: list[str], name: str) -> str:
+    """A name that no column has."""
+    while name in columns:
+        name = f"_{name}"
+    return name
 
 
 def build(df: DataFrame, dims: list[Column], measure: Column) -> DataFrame:

@@ -29,8 +29,9 @@ def inverse_axis(a: np.ndarray, axis: int) -> np.ndarray:
     return np.moveaxis(a, 0, axis)
 
 
-def forward(a: np.ndarray) -> np.ndarray:
-    for axis in range(a.ndim):
+def forward(a: np.ndarray, lead: int = 0) -> np.ndarray:
+    """All axes but the first ``lead``, which number cubes."""
+    for axis in range(lead, a.ndim):
         a = forward_axis(a, axis)
     return a
 
@@ -52,16 +53,20 @@ def linear_place(lev: np.ndarray, pos: np.ndarray, m: int) -> np.ndarray:
     return np.where(lev > 0, (1 << np.maximum(m - lev, 0)) + pos, 0)
 
 
-def cubic_levels(a: np.ndarray) -> list[tuple[int, int, np.ndarray]]:
-    """(level, orientation mask, array of values by position) of a cube; mask 0 only at the top: the total."""
-    out, d, level = [], a.ndim, 0
-    while a.shape[0] > 1:
+def cubic_levels(a: np.ndarray, lead: int = 0) -> list[tuple[int, int, np.ndarray]]:
+    """(level, orientation mask, array of values by position) of a cube; mask 0 only at the top: the total.
+
+    The first ``lead`` axes number cubes that are transformed together.
+    """
+    out, d, level = [], a.ndim - lead, 0
+    while a.shape[-1] > 1:
         level += 1
         parts = {0: a}
         for axis in range(d):
             new = {}
             for mask, x in parts.items():
-                even, odd = np.take(x, range(0, x.shape[axis], 2), axis), np.take(x, range(1, x.shape[axis], 2), axis)
+                whole = (slice(None),) * (axis + lead)
+                even, odd = x[(*whole, slice(0, None, 2))], x[(*whole, slice(1, None, 2))]
                 new[mask], new[mask | 1 << axis] = even + odd, even - odd
             parts = new
         out += [(level, mask, x) for mask, x in parts.items() if mask]

@@ -64,30 +64,24 @@ def spread(open_rows: DataFrame, spec: CubeSpec, ms: list[int], dims: list[int]
     return df.select(*columns, (F.col("val") * product([F.col(f"e{i}.sg") for i in chosen])).alias("val"))
 
 
-def apply_standard(chunks: DataFrame, spec: CubeSpec, ms: list[int], cascade: bool = False) -> DataFrame:
-    """Big transform out of chunk coefficients; only rows with a local total are shuffled.
+def apply_standard(rows: DataFrame, spec: CubeSpec, ms: list[int], cascade: bool = False) -> DataFrame:
+    """Big transform out of placed rows with a column ``open``; only open rows are shuffled.
 
-    ``cascade`` sums after each dimension, so the rows never multiply by more than
-    one dimension's path at a time.
+    ``cascade`` sums after each dimension, one shuffle each, so the rows never multiply
+    by more than one dimension's path at a time.
     """
     key = spec.coefficient_key()
-    rows = placed(chunks, spec, ms)
-    final, rest = rows.where(~is_open(spec, ms)), rows.where(is_open(spec, ms))
-    if cascade:
-        for i in range(spec.d):
-            if ms[i] < spec.bits[i]:
-                here = F.col(f"lev{i}") == -ms[i]
-                rest = rest.where(~here).unionByName(summed(spread(rest.where(here), spec, ms, [i]), key, F.col("val")))
-        rest = summed(rest, key, F.col("val"))
-    else:
-        rest = summed(spread(rest, spec, ms), key, F.col("val"))
-    return final.where("val <> 0").unionByName(rest)
+    final, rest = rows.where("NOT open AND val <> 0").drop("open"), rows.where("open").drop("open")
+    steps = [[i] for i in range(spec.d) if ms[i] < spec.bits[i]] if cascade else [None]
+    for dims in steps:
+        rest = summed(spread(rest, spec, ms, dims), key, F.col("val"))
+    return final.unionByName(rest)
 
 
-def cubic_shifted(chunks: DataFrame, d: int, m: int) -> DataFrame:
-    """Cubic form: gaps of chunks (k0.., lev, pos0.., orient, val) at their big addresses."""
-    gaps = chunks.where("orient > 0")
-    return gaps.select(F.col("lev").cast("int").alias("lev"), *[shift(F.col("lev"), F.col(f"pos{i}"), F.col(f"k{i}"), m).alias(f"pos{i}") for i in range(d)], F.col("orient").cast("int").alias("orient"), "val")
+def cubic_shifted(chunks: DataFrame, d: int, m: int, all_rows: bool = False) -> DataFrame:
+    """Cubic form: gaps of chunks (k0.., lev, pos0.., orient, val) at their big addresses; all rows of a chunk that is the whole cube."""
+    gaps = chunks if all_rows else chunks.where("orient > 0")
+    return gaps.select(F.col("lev").cast("int").alias("lev"), *[F.when(F.col("orient") > 0, shift(F.col("lev"), F.col(f"pos{i}"), F.col(f"k{i}"), m)).otherwise(0).cast("bigint").alias(f"pos{i}") for i in range(d)], F.col("orient").cast("int").alias("orient"), "val")
 
 
 def cubic_split(totals: DataFrame, d: int, m: int, n: int) -> DataFrame:
@@ -102,10 +96,10 @@ def cubic_split(totals: DataFrame, d: int, m: int, n: int) -> DataFrame:
 
 
 def apply_cubic(chunks: DataFrame, spec: CubeSpec, m: int) -> DataFrame:
-    """Big cubic transform out of chunk coefficients: gaps are final, totals are split and summed."""
+    """Big cubic transform out of chunk coefficients with a column ``top`` for totals: gaps are final, totals are split and summed."""
     d, n = spec.d, spec.bits[0]
-    totals = chunks.where("orient = 0").select(*[f"k{i}" for i in range(d)], "val")
-    return cubic_shifted(chunks, d, m).unionByName(summed(cubic_split(totals, d, m, n), spec.coefficient_key(), F.col("val")))
+    totals = chunks.where("top").select(*[f"k{i}" for i in range(d)], "val")
+    return cubic_shifted(chunks.where("NOT top"), d, m).unionByName(summed(cubic_split(totals, d, m, n), spec.coefficient_key(), F.col("val")))
 
 
 def apply_hybrid(chunks: DataFrame, spec: CubeSpec, m: int) -> DataFrame:
@@ -114,8 +108,8 @@ def apply_hybrid(chunks: DataFrame, spec: CubeSpec, m: int) -> DataFrame:
     last = f"k{d - 1}"
     inside = chunks.withColumn("cube", shr(F.col(last), n - m)).withColumn(last, F.pmod(last, F.lit(1 << (n - m))))
     positions = [f"pos{i}" for i in range(d)]
-    gaps = inside.where("orient > 0").select(F.lit("cube").alias("tree"), "cube", F.col("lev").cast("int").alias("lev"), *[shift(F.col("lev"), F.col(p), F.col(f"k{i}"), m).alias(p) for i, p in enumerate(positions)], F.col("orient").cast("int").alias("orient"), "val")
-    totals = inside.where("orient = 0")
+    gaps = inside.where("NOT top").select(F.lit("cube").alias("tree"), "cube", F.col("lev").cast("int").alias("lev"), *[shift(F.col("lev"), F.col(p), F.col(f"k{i}"), m).alias(p) for i, p in enumerate(positions)], F.col("orient").cast("int").alias("orient"), "val")
+    totals = inside.where("top")
     key = spec.coefficient_key()
     parts = []
     if m < n:

@@ -8,6 +8,10 @@ from pyspark.sql import functions as F
 from dyadic.functions.address import band_of, ordinal, shl, shr, sign, split_path, tile_of
 from dyadic.operators.forms import product, standard
 from dyadic.plans.spec import CubeSpec
+from dyadic.sources.shared import broadcast_if
+
+#: Address rows of queries that are broadcast; beyond it the join is shuffled.
+QUERY_ROWS = 2_000_000
 
 
 def tile_levels(b: int, n: int) -> list[int]:
@@ -110,7 +114,7 @@ def leaf_tile_point(tiled: DataFrame, spec: CubeSpec, queries: DataFrame) -> Dat
         df = df.withColumn(f"e{i}", F.explode(F.concat(gaps, F.array(ends))))
     columns = [c for i in range(spec.d) for c in (F.col(f"e{i}.lev").alias(f"lev{i}"), F.col(f"e{i}.pos").alias(f"pos{i}"))]
     need = df.select("q", *columns, product([F.col(f"e{i}.w") for i in range(spec.d)]).alias("w"))
-    hit = tiled.join(F.broadcast(need), spec.coefficient_key())
+    hit = tiled.join(broadcast_if(need, QUERY_ROWS), spec.coefficient_key())
     sums = hit.groupBy("q").agg(F.sum(F.col("val") * F.col("w")).alias("s"))
     bits = sum(min(b, n) for n in spec.bits)
     return queries.select("q").join(sums, "q", "left").select("q", (F.coalesce("s", F.lit(0).cast("bigint")) / F.lit(float(1 << bits))).alias("value"))

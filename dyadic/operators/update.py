@@ -8,11 +8,28 @@ from pyspark.sql import functions as F
 from dyadic.operators import bulk
 from dyadic.operators.forms import summed
 from dyadic.plans.spec import CubeSpec
+from dyadic.sources.shared import written
+
+
+#: Delta rows up to which the store is not shuffled to add them.
+DELTA_ROWS = 1_000_000
 
 
 def merge(store: DataFrame, deltas: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Store and delta coefficients added; sums that are 0 leave."""
-    return summed(store.unionByName(deltas), spec.coefficient_key(), F.col("val"))
+    """Store and delta coefficients added; sums that are 0 leave.
+
+    The deltas are written when the plan is made and counted. Few of them (as an update's or an append's,
+    next to the store) meet the store where it lies: it is read, not shuffled. Many are summed with it.
+    """
+    key = spec.coefficient_key()
+    deltas = written(summed(deltas, key, F.col("val")), "deltas")
+    if deltas.count() > DELTA_ROWS:
+        return summed(store.unionByName(deltas), key, F.col("val"))
+    delta = F.broadcast(deltas.withColumnRenamed("val", "delta"))
+    near = store.join(delta, key, "left")
+    changed = near.select(*key, F.when(F.col("delta").isNull(), F.col("val")).otherwise(F.col("val") + F.col("delta")).alias("val")).where("val <> 0")
+    there = store.select(*key).join(F.broadcast(deltas.select(*key)), key, "left_semi")  # no more rows than deltas
+    return changed.unionByName(deltas.join(F.broadcast(there), key, "left_anti").select(*key, "val"))
 
 
 def merge_outer(store: DataFrame, deltas: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -58,7 +75,7 @@ def expand_hybrid(store: DataFrame, spec: CubeSpec) -> tuple[DataFrame, CubeSpec
 
 
 def append(store: DataFrame, spec: CubeSpec, cells: DataFrame, m: int) -> tuple[DataFrame, CubeSpec]:
-    """Store with new cells: each dimension doubles until they fit, then one batched update."""
+    """Store with new cells: each dimension doubles until they fit (their extent is found when the plan is made), then one batched update."""
     highs = cells.agg(*[F.max(f"x{i}").alias(f"h{i}") for i in range(spec.d)]).first()
     for i in range(spec.d):
         while highs[f"h{i}"] is not None and highs[f"h{i}"] >= 1 << spec.bits[i]:

@@ -12,6 +12,7 @@ from dyadic.operators import baselines, bulk, cells, forms, query, select, shift
 from dyadic.plans import oracles
 from dyadic.plans.fixtures import CELLS_SQL, SPECS, load, table
 from dyadic.plans.spec import CubeSpec
+from dyadic.sources.shared import written
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -128,7 +129,7 @@ add("cubic_cover", cubic_cover_box, "SELECT a AS x0, b AS x1, CAST(1 AS BIGINT)
 # --- forms ----------------------------------------------------------------------------------------------------
 add("standard_2d", lambda s, d: forms.standard(load(s, d, "c_2d"), SPECS["c_2d"]), T["c_2d"])
 add("standard_3d", lambda s, d: bulk.transform(load(s, d, "c_3d_month"), SPECS["c_3d_month"], [3, 3, 6]), T["c_3d_month"])
-add("standard_4d", lambda s, d: baselines.whole_array(load(s, d, "c_4d"), SPECS["c_4d"]), T["c_4d"])
+add("standard_4d", lambda s, d: bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], [4, 4, 2, 2]), T["c_4d"])
 add("cubic_2d", lambda s, d: forms.cubic(load(s, d, "c_2d_sq"), CUBIC2), T["cubic2"])
 add("cubic_3d", lambda s, d: forms.cubic(load(s, d, "c_3d_sq"), CUBIC3), T["cubic3"])
 add("cubic_4d", lambda s, d: bulk.transform(load(s, d, "c_4d"), CUBIC4, 4), T["cubic4"])
@@ -237,43 +238,38 @@ add(
 add("blocks_linear", lambda s, d: tiles.linear_blocks(bulk.transform(load(s, d, "c_2d_sq"), SPECS["c_2d_sq"], 2), SPECS["c_2d_sq"]), f"SELECT *, ((CASE WHEN lev0 < 0 THEN 0 ELSE (1 << CAST(4 - lev0 AS INTEGER)) + pos0 END) * 16 + CASE WHEN lev1 < 0 THEN 0 ELSE (1 << CAST(4 - lev1 AS INTEGER)) + pos1 END) >> 4 AS block FROM ({T['c_2d_sq']}) t")
 
 # --- bulk -----------------------------------------------------------------------------------------------------
-add("bulk_standard", lambda s, d: bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 3), T["c_4d"])
+add("bulk_standard", lambda s, d: bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 2), T["c_4d"])
 add("bulk_cascade", lambda s, d: bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 2, "cascade"), T["c_4d"])
 add("bulk_sparse", lambda s, d: bulk.transform(load(s, d, "c_star"), SPECS["c_star"], [2, 3, 3], "cascade"), T["c_star"])
 add("bulk_cubic", lambda s, d: bulk.transform(load(s, d, "c_4d"), CUBIC4, 2), T["cubic4"])
-add("bulk_cubic_zorder", lambda s, d: bulk.ordered_cubic(load(s, d, "c_4d"), CUBIC4, 1, "zorder"), T["cubic4"])
-add("bulk_cubic_rowmajor", lambda s, d: bulk.ordered_cubic(load(s, d, "c_4d"), CUBIC4, 1, "rowmajor"), T["cubic4"])
+add("bulk_cubic_zorder", lambda s, d: bulk.ordered_cubic(load(s, d, "c_4d"), CUBIC4, 2, "zorder"), T["cubic4"])
+add("bulk_cubic_rowmajor", lambda s, d: bulk.ordered_cubic(load(s, d, "c_4d"), CUBIC4, 2, "rowmajor"), T["cubic4"])
 add("finalised_after_chunk", lambda s, d: bulk.finalised(hour(s, d), 5, 9), f"SELECT *, CASE WHEN (pos0 + 1) << CAST(abs(lev0) AS INTEGER) <= 288 THEN 'final' WHEN pos0 << CAST(abs(lev0) AS INTEGER) < 288 THEN 'open' ELSE 'untouched' END AS state FROM ({T['v_hour']}) t")
-add("baseline_multipass", lambda s, d: baselines.multipass(load(s, d, "c_3d_month"), SPECS["c_3d_month"], 4), T["c_3d_month"])
+add("baseline_multipass", lambda s, d: baselines.multipass(load(s, d, "c_4d"), SPECS["c_4d"], 2), T["c_4d"])
 add("baseline_recursive_cubic", lambda s, d: baselines.recursive_cubic(load(s, d, "c_3d_sq"), CUBIC3), T["cubic3"])
 add("baseline_whole_array", lambda s, d: baselines.whole_array(load(s, d, "v_day"), SPECS["v_day"]), T["v_day"])
 
 # --- appends --------------------------------------------------------------------------------------------------
-MONTHS = 16
+MONTH_CELLS = CELLS_SQL["c_3d_month"]
+GROWN = CubeSpec.of(3, 3, 12, b=2)
+OLD = 32 * 64  # the baselines append what comes after 64 months
 
 
 def months(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "c_3d_month").where(F.col("x2") < 32 * MONTHS)
+    return load(spark, sf_dir, "c_3d_month")
 
 
-MONTH_CELLS = f"SELECT * FROM ({CELLS_SQL['c_3d_month']}) q WHERE x2 < {32 * MONTHS}"
-GROWN = CubeSpec.of(3, 3, 9, b=2)
-
-
-def append_months(spark: SparkSession, sf_dir: str, form: str = "standard", step: int = 4) -> DataFrame:
-    """Months 0-3 transformed, the rest appended four at a time; time doubles twice on the way."""
-    from dyadic.sources.shared import checkpointed
-
-    every, spec = months(spark, sf_dir), CubeSpec.of(3, 3, 7, b=2, form=form)
-    store = bulk.transform(every.where(F.col("x2") < 128), spec, 3)
-    for first in range(4, MONTHS, step):
-        new = every.where((F.col("x2") >= 32 * first) & (F.col("x2") < 32 * (first + step)))
-        store, spec = update.append(checkpointed(store), spec, new, 3)
+def append_months(spark: SparkSession, sf_dir: str, form: str = "standard") -> DataFrame:
+    """Months 0-31 transformed, 32-63 and the rest appended; time doubles with each append."""
+    every, spec = months(spark, sf_dir), CubeSpec.of(3, 3, 10, b=2, form=form)
+    store = bulk.transform(every.where(F.col("x2") < 1024), spec, 3)
+    for first, last in ((1024, OLD), (OLD, 4096)):
+        store, spec = update.append(written(store, "store"), spec, every.where((F.col("x2") >= first) & (F.col("x2") < last)), 3)
     return store
 
 
 add("append_months", append_months, oracles.standard(MONTH_CELLS, GROWN))
-add("append_hybrid", lambda s, d: append_months(s, d, "hybrid", 6), oracles.hybrid(MONTH_CELLS, GROWN.with_(form="hybrid")))
+add("append_hybrid", lambda s, d: append_months(s, d, "hybrid"), oracles.hybrid(MONTH_CELLS, GROWN.with_(form="hybrid")))
 add("expand_1d", lambda s, d: update.expand(hour(s, d), HOUR, 0)[0], oracles.standard(CELLS_SQL["v_hour"], CubeSpec.of(11)))
 add("expand_3d", lambda s, d: update.expand(bulk.transform(load(s, d, "c_3d_month"), SPECS["c_3d_month"], 3), SPECS["c_3d_month"], 2)[0], oracles.standard(CELLS_SQL["c_3d_month"], CubeSpec.of(3, 3, 13)))
 add("expand_cubic", lambda s, d: update.expand_cubic(forms.cubic(load(s, d, "c_3d_sq"), CUBIC3), CUBIC3)[0], oracles.cubic(CELLS_SQL["c_3d_sq"], CubeSpec.of(4, 4, 4, form="cubic")))
@@ -289,9 +285,9 @@ def append_two_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("append_two_dims", append_two_dims, oracles.standard(f"SELECT x0, x1, sum(v) AS v FROM ({TWO_CELLS}) z GROUP BY ALL", CubeSpec.of(5, 4)))
-add("baseline_append_rebuild", lambda s, d: baselines.append_rebuild(months(s, d).where(F.col("x2") < 256), months(s, d).where(F.col("x2") >= 256), GROWN, 3), oracles.standard(MONTH_CELLS, GROWN))
-SMALL = CubeSpec.of(3, 3, 8, b=2)
-add("baseline_append_reconstruct", lambda s, d: baselines.append_reconstruct(bulk.transform(months(s, d).where(F.col("x2") < 256), SMALL, 3), SMALL, months(s, d).where(F.col("x2") >= 256), GROWN, 3), oracles.standard(MONTH_CELLS, GROWN))
+add("baseline_append_rebuild", lambda s, d: baselines.append_rebuild(months(s, d).where(F.col("x2") < OLD), months(s, d).where(F.col("x2") >= OLD), GROWN, 3), oracles.standard(MONTH_CELLS, GROWN))
+SMALL = CubeSpec.of(3, 3, 11, b=2)
+add("baseline_append_reconstruct", lambda s, d: baselines.append_reconstruct(bulk.transform(months(s, d).where(F.col("x2") < OLD), SMALL, 3), SMALL, months(s, d).where(F.col("x2") >= OLD), GROWN, 3), oracles.standard(MONTH_CELLS, GROWN))
 
 # --- queries --------------------------------------------------------------------------------------------------
 POINTS_2D = "SELECT r AS q, (r * 7) % 1024 AS x0, r % 5 AS x1 FROM range(100) t(r)"
@@ -312,6 +308,9 @@ add("point_hybrid", lambda s, d: query.point(forms.hybrid(load(s, d, "c_3d_month
 add("point_one_tile", lambda s, d: tiles.leaf_tile_point(tiles.with_tile_totals(load(s, d, "c_2d"), SPECS["c_2d"]), SPECS["c_2d"], points(s, "id * 7 % 1024", "id % 5")), value_sql(POINTS_2D, CELLS_SQL["c_2d"], "x0, x1"))
 RANGE_SQL = f"SELECT r.q AS q, CAST(coalesce(sum(c.v), 0) AS DOUBLE) AS value FROM ({RANGES_SQL}) r LEFT JOIN ({CELLS_SQL['v_hour']}) c ON x0 >= l0 AND x0 < r0 GROUP BY r.q"
 add("range_sum_1d", lambda s, d: query.range_sum(hour(s, d), HOUR, ranges_1d(s)), RANGE_SQL)
+HISTOGRAM_SQL = f"WITH h AS (SELECT x0 // 16 AS h, sum(v) AS s FROM ({CELLS_SQL['v_hour']}) q GROUP BY ALL) SELECT r.q AS q, coalesce(round(sum(s * (least(r0, (h + 1) * 16) - greatest(l0, h * 16)) / 16.0), 6), 0) AS value FROM ({RANGES_SQL}) r LEFT JOIN h ON h * 16 < r0 AND (h + 1) * 16 > l0 GROUP BY r.q"
+add("histogram_range_sum", lambda s, d: baselines.histogram_range_sum(load(s, d, "v_hour"), 10, 64, ranges_1d(s)).withColumn("value", F.round("value", 6)), HISTOGRAM_SQL)
+add("sample_range_sum", lambda s, d: baselines.sample_range_sum(load(s, d, "v_hour"), 1, ranges_1d(s), 0.25), f"SELECT r.q AS q, CAST(coalesce(sum(c.v), 0) AS DOUBLE) / 0.25 AS value FROM ({RANGES_SQL}) r LEFT JOIN (SELECT * FROM ({CELLS_SQL['v_hour']}) z WHERE substr(md5(CAST(x0 AS VARCHAR)), 1, 4) < '4000') c ON x0 >= l0 AND x0 < r0 GROUP BY r.q")
 add("scan_range_sum", lambda s, d: baselines.scan_range_sum(load(s, d, "v_hour"), 1, ranges_1d(s)), RANGE_SQL)
 BOXES_SQL = "SELECT r AS q, r % 5 AS l0, r % 5 + 1 + r % 3 AS r0, r % 4 AS l1, r % 4 + 2 AS r1, r * 17 % 1500 AS l2, r * 17 % 1500 + 10 + r * 9 AS r2 FROM range(100) t(r)"
 BOX_VALUE_SQL = f"SELECT r.q AS q, CAST(coalesce(sum(c.v), 0) AS DOUBLE) AS value FROM ({BOXES_SQL}) r LEFT JOIN ({CELLS_SQL['c_3d_month']}) c ON x0 >= l0 AND x0 < r0 AND x1 >= l1 AND x1 < r1 AND x2 >= l2 AND x2 < r2 GROUP BY r.q"
@@ -335,7 +334,7 @@ add(
 NODES4 = [(2, 1), (3, 0), (3, 1), (2, 2)]
 BOX4 = [(k << m, (k + 1) << m) for m, k in NODES4]
 CUBE4 = [(2, 1), (2, 2), (2, 0), (2, 1)]
-add("select_dyadic_standard", lambda s, d: select.dyadic(bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 3), SPECS["c_4d"], NODES4), oracles.select_cells(CELLS_SQL["c_4d"], BOX4))
+add("select_dyadic_standard", lambda s, d: select.dyadic(bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 2), SPECS["c_4d"], NODES4), oracles.select_cells(CELLS_SQL["c_4d"], BOX4))
 CUBE_SQL = oracles.select_cells(CELLS_SQL["c_4d"], [(k << m, (k + 1) << m) for m, k in CUBE4])
 add("select_dyadic_cubic", lambda s, d: select.dyadic(bulk.transform(load(s, d, "c_4d"), CUBIC4, 2), CUBIC4, CUBE4), CUBE_SQL)
 add("select_dyadic_hybrid", lambda s, d: select.dyadic(forms.hybrid(load(s, d, "c_3d_month"), HYBRID), HYBRID, [(2, 1), (3, 0), (6, 3)]), oracles.select_cells(CELLS_SQL["c_3d_month"], [(4, 8), (0, 8), (192, 256)]))
@@ -350,7 +349,9 @@ def store_2d(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("select_range", lambda s, d: select.box(store_2d(s, d), SPECS["c_2d"], RANGE2), RANGE2_SQL)
 add("select_one_tile", lambda s, d: _one_tile(s, d), oracles.select_cells(CELLS_SQL["v_hour"], [(128, 136)]))
 add("subtransform", lambda s, d: select.subtransform(store_2d(s, d), SPECS["c_2d"], [(5, 4), (2, 0)]), oracles.standard(f"SELECT x0 - 128 AS x0, x1, v FROM ({CELLS_SQL['c_2d']}) q WHERE x0 >= 128 AND x0 < 160 AND x1 < 4", CubeSpec.of(5, 2)))
-add("baseline_select_full", lambda s, d: baselines.select_full(store_2d(s, d), SPECS["c_2d"], RANGE2, 3), RANGE2_SQL)
+add("baseline_select_full", lambda s, d: baselines.select_full(bulk.transform(load(s, d, "c_4d"), SPECS["c_4d"], 2), SPECS["c_4d"], BOX4, 2), oracles.select_cells(CELLS_SQL["c_4d"], BOX4))
+add("select_range_cubic", lambda s, d: select.box(bulk.transform(load(s, d, "c_4d"), CUBIC4, 2), CUBIC4, [(3, 9), (1, 16), (5, 7), (0, 3)]), oracles.select_cells(CELLS_SQL["c_4d"], [(3, 9), (1, 16), (5, 7), (0, 3)]))
+add("select_range_hybrid", lambda s, d: select.box(forms.hybrid(load(s, d, "c_3d_month"), HYBRID), HYBRID, [(1, 7), (0, 3), (500, 1203)]), oracles.select_cells(CELLS_SQL["c_3d_month"], [(1, 7), (0, 3), (500, 1203)]))
 add("baseline_select_pointwise", lambda s, d: baselines.select_pointwise(store_2d(s, d), SPECS["c_2d"], RANGE2), RANGE2_SQL)
 add("baseline_select_contribution", lambda s, d: baselines.select_contribution(bulk.transform(load(s, d, "c_4d"), CUBIC4, 2), CUBIC4, [(k << m, (k + 1) << m) for m, k in CUBE4]), CUBE_SQL)
 

@@ -1,7 +1,7 @@
 """Cost counters from address algebra, and the closed forms they are compared with.
 
 A counter is computed from the occupied chunks and the addresses their shift and
-split touch, never from instrumented storage. Per dimension a chunk touches
+split touch, or counted while a method runs (the workloads). Per dimension a chunk touches
 ``own`` addresses by shift (its gaps) and ``up`` by split (its path and the root).
 """
 
@@ -57,26 +57,27 @@ def occupied(cells: DataFrame, spec: CubeSpec, m: int) -> DataFrame:
 def bulk_rows(cells: DataFrame, spec: CubeSpec, ms: list[int], b: int, unit: str) -> DataFrame:
     """(method, form, n, m, b, d, unit, reads, writes, total): touches of the bulk methods over the occupied chunks.
 
-    A touch is a read and a write; the pass-based baseline reads and writes its
-    cells once a pass. The z-ordered cubic method writes each touched tile once.
+    One convention for all: an occupied chunk counts with all its coefficients (or all its tiles), and a touch is
+    a read and a write. A chunked method touches what a chunk shifts and splits; the z-ordered one
+    touches each coefficient or tile once; the pass-based baseline touches all its data, the cells
+    of the occupied chunks or the blocks of 2^b cells a side, once for each ceil(n / m) levels' pass.
     """
-    spark = cells.sparkSession
     d, n = spec.d, spec.bits[0]
     parts = None
+    blocks = occupied(cells, spec, b).agg(F.count("*").alias("blocks"))
     for m in ms:
         chunks = occupied(cells, spec, m)
         count = chunks.agg(F.count("*").alias("chunks"))
+        rows = []
         for form in ("standard", "cubic"):
             per = sum(shift_split_counts(form, d, n, m)) if unit == "coefficient" else sum(tile_counts(form, d, n, m, b))
-            row = count.select(F.lit("chunked").alias("method"), F.lit(form).alias("form"), F.lit(m).alias("m"), (F.col("chunks") * per).cast("bigint").alias("touches"))
-            parts = row if parts is None else parts.union(row)
-        z = zorder_touches(chunks, d, n, m, b, unit)
-        parts = parts.union(z.select(F.lit("zorder"), F.lit("cubic"), F.lit(m), F.col("touches")))
+            rows.append(count.select(F.lit("chunked").alias("method"), F.lit(form).alias("form"), F.lit(m).alias("m"), (F.col("chunks") * per).cast("bigint").alias("touches")))
+        rows.append(zorder_touches(chunks, d, n, m, b, unit).select(F.lit("zorder"), F.lit("cubic"), F.lit(m), F.col("touches")))
         passes = -(-n // m) if m else n
-        nz = cells.agg((F.count("*") * passes * (1 if unit == "coefficient" else 1)).cast("bigint").alias("touches"))
-        if unit == "coefficient":
-            parts = parts.union(nz.select(F.lit("multipass"), F.lit("standard"), F.lit(m), F.col("touches")))
-    del spark
+        data = count.select((F.col("chunks") * (passes << d * m)).cast("bigint").alias("touches")) if unit == "coefficient" else blocks.select((F.col("blocks") * passes).cast("bigint").alias("touches"))
+        rows.append(data.select(F.lit("multipass"), F.lit("standard"), F.lit(m), F.col("touches")))
+        for row in rows:
+            parts = row if parts is None else parts.union(row)
     return parts.select("method", "form", F.lit(n).alias("n"), "m", F.lit(b).alias("b"), F.lit(d).alias("d"), F.lit(unit).alias("unit"), F.col("touches").alias("reads"), F.col("touches").alias("writes"), (2 * F.col("touches")).cast("bigint").alias("total"))
 
 
@@ -87,21 +88,15 @@ def zorder_touches(chunks: DataFrame, d: int, n: int, m: int, b: int, unit: str)
         ups = chunks.withColumn("lev", F.explode(F.sequence(F.lit(m + 1), F.lit(n)))) if m < n else chunks.withColumn("lev", F.lit(n)).where(F.lit(False))
         nodes = ups.select("lev", *[shr(F.col(f"k{i}"), F.col("lev") - m).alias(f"k{i}") for i in range(d)]).distinct().agg((F.count("*") * ((1 << d) - 1) + 1).alias("up"))
         return chunks.agg((F.count("*") * per).alias("own")).crossJoin(nodes).select((F.col("own") + F.col("up")).cast("bigint").alias("touches"))
-    bands = [band for band in range(max(1, -(-n // b)))]
-    inside = sum(1 << d * max(0, m - (band + 1) * b) for band in bands if m >= band * b + 1)
-    upper = [band for band in bands if m < band * b + 1]
-    own = chunks
-    shared = None
-    for band in bands:
-        top = min((band + 1) * b, max(n, 1))
-        if m >= band * b + 1 and top <= m:
+    own, shared = 0, None
+    for band in range(max(1, -(-n // b))):
+        if m >= band * b + 1 and min((band + 1) * b, max(n, 1)) <= m:  # the chunk's own tiles
+            own += 1 << d * max(0, m - (band + 1) * b)
             continue
-        tiles = own.select(F.lit(band).alias("band"), *[shr(F.col(f"k{i}"), max(0, min((band + 1) * b, 62) - m)).alias(f"t{i}") for i in range(d)]).distinct()
+        tiles = chunks.select(F.lit(band).alias("band"), *[shr(F.col(f"k{i}"), max(0, min((band + 1) * b, 62) - m)).alias(f"t{i}") for i in range(d)]).distinct()
         shared = tiles if shared is None else shared.union(tiles)
-    full = sum(1 << d * max(0, m - (band + 1) * b) for band in bands if m >= band * b + 1 and min((band + 1) * b, max(n, 1)) <= m)
-    del inside, upper
     distinct = shared.agg(F.count("*").alias("s")) if shared is not None else chunks.agg(F.lit(0).cast("bigint").alias("s"))
-    return chunks.agg((F.count("*") * full).alias("own")).crossJoin(distinct).select((F.col("own") + F.col("s")).cast("bigint").alias("touches"))
+    return chunks.agg((F.count("*") * own).alias("own")).crossJoin(distinct).select((F.col("own") + F.col("s")).cast("bigint").alias("touches"))
 
 
 def predict(method: str, n: int, m: int, b: int, d: int, k: int = 0, t: int = 0, nz: int = 0) -> float:
@@ -161,9 +156,11 @@ def footprint(k: int, crest: int, buffer: int, bytes_per_term: int) -> int:
 
 
 def frame(spark: SparkSession, rows: list[tuple], schema: list[tuple[str, str]]) -> DataFrame:
-    """A small table of counter rows, as a local relation."""
-    structs = F.array(*[F.struct(*[F.lit(v).cast(kind).alias(name) for v, (name, kind) in zip(r, schema, strict=True)]) for r in rows])
-    return spark.range(1).select(F.inline(structs))
+    """A small table of constants, as a local relation."""
+    text = lambda v: "NULL" if v is None else str(v).lower() if isinstance(v, bool) else f"'{v}'" if isinstance(v, str) else repr(v)
+    values = ", ".join(f"({', '.join(map(text, r))})" for r in rows)
+    columns = ", ".join(f"CAST({name} AS {kind}) AS {name}" for name, kind in schema)
+    return spark.sql(f"SELECT {columns} FROM VALUES {values} AS t({', '.join(name for name, _ in schema)})")
 
 
 def utilisation(needed: DataFrame, tiles: list[Column], b: int, d: int) -> DataFrame:

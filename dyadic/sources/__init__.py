@@ -1 +1 @@
-"""Tile stores: Parquet layout with a manifest, and a Python data source with tile pruning."""
+"""The tile store in Parquet, a Python data source over it, and the shared folder."""
