@@ -3,12 +3,12 @@
 The k-mers are shingles of five words, labelled with their occurrence number in
 the document. Each sketch takes the least k-mers under its own hash and keeps them in
 text order: an edit-sensitive key (``Sketcher.keys``). Texts of ``LONG_FROM`` k-mers and
-more have 38 sketches of 6 k-mers, those of ``SHORT_TO`` and less 18 of 3, those in
+more have 30 sketches of 5 k-mers, those of ``SHORT_TO`` and less 18 of 3, those in
 between both, so any two texts that may be alike have a kind in common. One equal key
 makes a candidate. A pair whose alignment has m of u k-mers in common is missed with
-(1 - C(m, 6) / C(u, 6)) ** 38, or the same with 3 and 18: at similarity 0.8 1 in 100,000 of
-long texts, 1 in 10,000 of short ones (4 of 5, or 13 of 16). Texts that share a passage
-only, a fifth of both, meet with 2 in 1,000.
+(1 - C(m, 5) / C(u, 5)) ** 30, or the same with 3 and 18: at similarity 0.8 1 in 100,000 of
+long texts, 1 in 10,000 of short ones (4 of 5). Texts that share a passage only, a fifth of
+both, meet with 1 in 100.
 
 ``moved`` (off by default) also takes copies whose passages stand in another order or
 number: candidates then share the picks as sets (``Sketcher.sets``), with and without
@@ -53,7 +53,7 @@ from dyadic.llm.common import fresh_folder, map_blocks, remove_folder, utf8_buff
 SHINGLE = 5
 SIMILARITY = 0.8
 #: (k-mers of a sketch, sketches) of long and of short texts, and where both have a text's.
-LONG, SHORT = (6, 38), (3, 18)
+LONG, SHORT = (5, 30), (3, 18)
 LONG_FROM, SHORT_TO = 13, 19
 BLOCK_BYTES = 1 << 20
 #: Buckets of at most so many members are compared in full, if the stars leave them in several components.
@@ -413,8 +413,8 @@ def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
     member = sketch.select("doc_id", *same).join(reps.select(*same, "rep"), same).select("doc_id", "n_words", "rep")
     chosen = reps.where(F.size("bands") > 0).select(F.col("rep").alias("doc_id"), "n_all", "n_set", "bands")
     spread = chosen.select("doc_id", "n_all", "n_set", F.explode("bands").alias("key"))
-    sizes = spread.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
-    met = written(spread.join(sizes, "key"), f"{folder}/met")
+    sizes = spread.groupBy("key").agg(F.count("*").alias("size"))
+    met = written(spread.join(sizes, "key").where("size > 1"), f"{folder}/met")
     popular = met.groupBy("doc_id").agg(F.sum("size").alias("shared"))
     buckets = written(met.join(popular, "doc_id"), f"{folder}/buckets")
     labels = written(buckets.select(F.col("doc_id").alias("node")).distinct().withColumn("label", F.col("node")), f"{folder}/alone")
@@ -425,7 +425,7 @@ def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
         """Members of the buckets that still hold several components."""
         inside = buckets.where((F.col("size") > SMALL) == large).join(labels.withColumnRenamed("node", "doc_id"), "doc_id")
         several = inside.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key")
-        return inside.join(several, "key")
+        return inside.join(several, "key", "left_semi")
 
     def linked(turn: int, links: DataFrame) -> int:
         nonlocal labels
