@@ -199,7 +199,7 @@ def _w4_3d_sql() -> str:
     parts, cubes = [], f"(SELECT (max(x2) >> 3) + 1 FROM ({CELLS_SQL['c_3d_month']}) q)"
     for m in range(4):
         arrivals = f"(SELECT count(*) FROM (SELECT DISTINCT x0 >> {m}, x1 >> {m}, x2 >> {m} FROM ({CELLS_SQL['c_3d_month']}) q) c)"
-        for form, each, state in (("hybrid", (1 << 3 * m) - 1 + 7 * (3 - m) + 10, f"{7 * (3 - m)} + bit_count({cubes})"), ("standard", ((1 << m) - 1 + 4 - m) ** 2 * ((1 << m) - 1 + 13 - m), f"64 * bit_count({cubes} << {3 - m})")):
+        for form, each, state in (("hybrid", (1 << 3 * m) - 1 + 7 * (3 - m) + 10, f"{7 * (3 - m)} + CAST(bit_count({cubes}) AS BIGINT)"), ("standard", ((1 << m) - 1 + 4 - m) ** 2 * ((1 << m) - 1 + 13 - m), f"64 * CAST(bit_count({cubes} << {3 - m}) AS BIGINT)")):
             parts.append(f"SELECT '{form}' AS form, CAST({1 << m} AS INTEGER) AS side, {arrivals} AS arrivals, {arrivals} * {each} AS operations, round({each} / {float(1 << 3 * m)}, 6) AS per_item, CAST({state} AS BIGINT) AS state")
     return " UNION ALL ".join(parts)
 

@@ -156,7 +156,7 @@ SQL["stream_dedup"] = "SELECT event_type, count(*) AS n FROM events GROUP BY eve
 def session(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bursts of a user: events with gaps of less than three hours."""
     grouped = event_stream(spark, sf_dir).groupBy("user_id", F.session_window("ts", "3 hours")).agg(F.count("*").alias("n"))
-    return until_used_up(grouped).select("user_id", F.col("session_window.start").cast("string").alias("begins"), "n")
+    return until_used_up(grouped).select("user_id", F.date_format("session_window.start", "yyyy-MM-dd HH:mm:ss").alias("begins"), "n")
 
 
 QUERIES["stream_session"] = session
