@@ -130,22 +130,28 @@ class BestTerms:
 
     def __init__(self, k: int, width: int):
         self.k = k
-        self.size, self.key, self.value = np.zeros(0), np.zeros((0, width), np.int64), np.zeros(0, np.int64)
+        self.parts = [(np.zeros(0), np.zeros((0, width), np.int64), np.zeros(0, np.int64))]
+        self.held = 0
 
     def offer(self, key: np.ndarray, value: np.ndarray, bits: np.ndarray) -> None:
-        some = value != 0
-        self.size = np.concatenate([self.size, value[some].astype(np.float64) ** 2 / 2.0 ** bits[some]])
-        self.key, self.value = np.concatenate([self.key, key[some]]), np.concatenate([self.value, value[some]])
-        if len(self.size) > self.k + max(self.k // 2, 4096):
-            self.cut()
-
-    def cut(self) -> None:
-        best = np.lexsort([*self.key.T[::-1], -self.size])[: self.k]
-        self.size, self.key, self.value = self.size[best], self.key[best], self.value[best]
+        some = np.flatnonzero(value)
+        if len(some):
+            v = value[some]
+            self.parts.append((v.astype(np.float64) ** 2 / 2.0 ** bits[some], key[some], v))
+            self.held += len(some)
+            if self.held > self.k + max(self.k // 2, 4096):
+                self.cut()
+
+    def cut(self) -> tuple[np.ndarray, np.ndarray]:
+        size, key, value = (np.concatenate(x) for x in zip(*self.parts, strict=True))
+        best = np.lexsort([*key.T[::-1], -size])[: self.k]
+        self.parts = [(size[best], key[best], value[best])]
+        self.held = len(best)
+        return key[best], value[best]
 
     def rows(self) -> list[tuple]:
-        self.cut()
-        return [(*k, v) for k, v in zip(self.key.tolist(), self.value.tolist(), strict=True)]
+        key, value = self.cut()
+        return [(*k, v) for k, v in zip(key.tolist(), value.tolist(), strict=True)]
 
 
 def _grid(shape: tuple[int, ...]) -> list[np.ndarray]:
@@ -234,10 +240,13 @@ class HybridSynopsis:
         self.masks = up[:, None] >> np.arange(d)[None, :] & 1
 
     def _offer(self, tree: int, cube: int, lev, positions: list[np.ndarray], orient, values: np.ndarray) -> None:
-        n = len(values)
-        column = lambda x: np.broadcast_to(np.asarray(x, np.int64), (n,))
-        bits = self.d * column(lev) if tree == 0 else self.d * self.n + column(lev)
-        self.best.offer(np.stack([column(tree), column(cube), column(lev), *map(column, positions), column(orient)], axis=1), np.asarray(values, np.int64), bits)
+        if not values.any():
+            return
+        key = np.empty((len(values), self.d + 4), np.int64)
+        for i, x in enumerate((tree, cube, lev, *positions, orient)):
+            key[:, i] = x
+        bits = self.d * lev if tree == 0 else self.d * self.n + lev
+        self.best.offer(key, values, np.full(len(values), bits))
 
     def extend(self, cube: int, at: tuple[int, ...], chunk: np.ndarray) -> None:
         """A chunk at position ``at`` (in chunks) of a cube; cubes and chunks that do not come are zero."""
