@@ -8,6 +8,8 @@ split touch, or counted while a method runs (the workloads). Per dimension a chu
 from __future__ import annotations
 
 import math
+import time
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -167,3 +169,27 @@ def utilisation(needed: DataFrame, tiles: list[Column], b: int, d: int) -> DataF
     """Used over fetched coefficients of queries (q, addresses): distinct tiles times their size."""
     used = needed.groupBy("q").agg(F.count("*").alias("used"), F.countDistinct(*tiles).alias("tiles"))
     return used.select("q", "used", "tiles", (F.col("used") / (F.col("tiles") * (1 << b * d))).alias("share"))
+
+
+def wall(spark: SparkSession, make: Callable[[], DataFrame]) -> dict[str, float]:
+    """Makes a query and runs it into nothing: seconds by the clock, task seconds, and MB read, shuffled and spilled, from the status store."""
+    sc = spark.sparkContext
+    before = _totals(sc)
+    began = time.time()
+    make().write.format("noop").mode("overwrite").save()
+    took = time.time() - began
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    after = _totals(sc)
+    return {"seconds": round(took, 3)} | {k: round(after[k] - before[k], 3) for k in after}
+
+
+def _totals(sc) -> dict[str, float]:
+    sums = {"task_seconds": 0.0, "input_mb": 0.0, "shuffle_mb": 0.0, "spill_mb": 0.0}
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
+    for i in range(stages.size()):
+        x = stages.apply(i)
+        sums["task_seconds"] += x.executorRunTime() / 1e3
+        sums["input_mb"] += x.inputBytes() / 1e6
+        sums["shuffle_mb"] += x.shuffleWriteBytes() / 1e6
+        sums["spill_mb"] += x.diskBytesSpilled() / 1e6
+    return sums

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from dyadic.functions import address
 from dyadic.operators import baselines, bulk, cells, forms, query, select, tiles, update
+from dyadic.plans import cost
 from dyadic.plans.spec import CubeSpec
 from dyadic.sources import datasource, store
 from dyadic.sources.shared import fresh_folder
@@ -232,6 +233,12 @@ def test_plans_scan_once(spark, tmp_path):
     assert select.box(big, spec, [(1, 14), (3, 15), (5, 6)])._jdf.queryExecution().executedPlan().toString().count("FileScan") == 1
 
 
+def test_wall_counts_the_whole_query(spark):
+    _, table = cube(spark, [4, 4])
+    seen = cost.wall(spark, lambda: bulk.transform(table, CubeSpec.of(4, 4), 2))
+    assert seen["seconds"] > 0 and seen["task_seconds"] > 0 and seen["shuffle_mb"] > 0 and seen["spill_mb"] == 0
+
+
 def test_approximate_distinct_is_near(spark):
     from dyadic.plans import relational
 
