@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
@@ -42,6 +44,15 @@ def remove_folder(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def tidy(spark: SparkSession) -> None:
+    """Gives back what finished jobs have left in the driver: broadcasts, generated classes, freed memory of its Python."""
+    spark.sparkContext._jvm.java.lang.System.gc()
+    gc.collect()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc
+    if trim is not None:
+        trim(0)
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
     """Cuts the lineage through the shared folder; survives lost executors."""
     shared_folder(df.sparkSession)

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import map_blocks
+from dyadic.llm.common import map_blocks, tidy
 from dyadic.llm.pretokens import LETTER, char_classes, text_list
 
 ORDER = 5
@@ -261,6 +261,8 @@ def fit(docs: DataFrame, order: int = ORDER, per_language: int = PER_LANGUAGE) -
     parts = {name: ([t for i, t in enumerate(texts) if i % 5 or len(texts) < 25], [t for i, t in enumerate(texts) if i % 5 == 0 and len(texts) >= 25]) for name, texts in sample.items()}
     models = Models({name: a for name, (a, _) in parts.items()}, order)
     models.calibrate({name: b for name, (_, b) in parts.items()})
+    del sample, parts
+    tidy(docs.sparkSession)
     return models
 
 

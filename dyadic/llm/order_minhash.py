@@ -48,7 +48,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dyadic.llm import wordarrays
-from dyadic.llm.common import fresh_folder, map_blocks, remove_folder, utf8_buffer, written
+from dyadic.llm.common import fresh_folder, map_blocks, remove_folder, tidy, utf8_buffer, written
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -433,6 +433,7 @@ def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
         n = links.count()
         if n:
             labels = merge_labels(labels, links, f"{folder}/round-{turn}")
+        tidy(spark)  # a round is many small jobs
         return n
 
     def compared(turn: int, pairs: DataFrame) -> tuple[int, int]:
