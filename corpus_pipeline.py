@@ -75,4 +75,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         if k:
             done, _ = STAGES[k - 1]
             common.remove_folder(spark, f"{folder}/{k - 1}-{done}")
+        common.tidy(spark)
     return docs
