@@ -6,15 +6,15 @@ block and cut by the leading hash bits into partitions. In each partition the bl
 rows are summed into that partition of the count table, which is joined back to every
 block's n-grams; the block then sums the scores of its documents. ``count_table`` gives
 the table itself, and documents can be scored by a table made before, through a
-join on the partitions. N-grams travel as sorted arrays of hashes, about five bytes
-each, instead of a row each (50 bits besides those of the partition, 64 for large
-corpora); frequent n-grams are one entry a block, so no key is hot. Nothing is pruned,
+join on the partitions. N-grams travel as sorted arrays of hashes, four to five bytes
+each, instead of a row each (44 bits besides those of the partition: two of a corpus'
+n-grams share them with about 1 in a million); frequent n-grams are one entry a block, so no key is hot. Nothing is pruned,
 capped or sampled.
 
 Rows that travel are blocks times partitions. Both are sized by the corpus, the least
-size until 300 GB and its square root from there on, so that such a row holds some
+sizes until 150 GB and its square root from there on, so that such a row holds some
 hundred n-grams at least: rows and bytes grow with the corpus, a task's memory with
-the root (about 150 MB of text in a task at 100 TB).
+the root (about 100 MB of text in a block, 200 in a partition at 100 TB).
 
 The score of a word after its context of up to ``order - 1`` words is the n-gram's
 count over its context's, times ``ALPHA`` for every word of context given up; a
@@ -46,12 +46,12 @@ from dyadic.llm.common import fresh_folder, gathered_blocks, remove_folder, utf8
 ORDER = 3
 ALPHA = 0.4
 #: Least text bytes of a block, and of a partition of the hashes; the least number of partitions.
-EDGE_BYTES = 8 << 20
+BLOCK_BYTES, PARTITION_BYTES = 4 << 20, 8 << 20
 LEAST_PARTITIONS = 64
 #: Text bytes of the corpus for each row of a block and a partition: some hundred n-grams.
 ROW_BYTES = 240
 #: Hash bits kept besides those of the partition.
-KEPT_BITS = 50
+KEPT_BITS = 44
 
 
 def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -69,13 +69,14 @@ def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tupl
     return out
 
 
-def edge_bytes(size: int) -> int:
-    """Text bytes of a block and of a partition, for a corpus of ``size`` bytes: their number multiplied is at most size / ``ROW_BYTES``."""
-    return max(EDGE_BYTES, math.isqrt(ROW_BYTES * size))
+def sizes_for(size: int) -> tuple[int, int]:
+    """Text bytes of a block and of a partition for a corpus of ``size`` bytes: their numbers multiplied are at most size / ``ROW_BYTES``, or both are the least."""
+    factor = max(1.0, math.sqrt(ROW_BYTES * size / (BLOCK_BYTES * PARTITION_BYTES)))
+    return int(BLOCK_BYTES * factor), int(PARTITION_BYTES * factor)
 
 
 def partition_bits(size: int) -> int:
-    return max(LEAST_PARTITIONS - 1, size // edge_bytes(size)).bit_length()
+    return max(LEAST_PARTITIONS - 1, size // sizes_for(size)[1]).bit_length()
 
 
 def _dropped(bits: int) -> int:
@@ -83,20 +84,20 @@ def _dropped(bits: int) -> int:
 
 
 def kept_bits(keys: np.ndarray, bits: int) -> np.ndarray:
-    """Keys without the low bits that do not travel: 50 bits are kept besides the partition's, all 64 from 2^14 partitions on."""
+    """Keys without the low bits that do not travel: 44 bits are kept besides the partition's, all 64 from 2^20 partitions on."""
     low = np.uint64(_dropped(bits))
     return keys >> low << low
 
 
 def pack_hashes(keys: np.ndarray, bits: int) -> bytes:
-    """Sorted kept keys that share ``bits`` leading bits: sizes of cells by the next bits, some eight keys each, then the rest in whole bytes."""
+    """Sorted kept keys that share ``bits`` leading bits: sizes of cells by the next bits, some six keys each, then the rest in whole bytes."""
     low = _dropped(bits)
-    cell_bits = max(0, min(len(keys).bit_length() - 4, 56 - bits))
+    cell_bits = max(0, min(len(keys).bit_length() - 3, 40, 56 - bits))
     rest_bits = 64 - bits - low - cell_bits
     shift = np.uint64(low + rest_bits)
     cell = (keys >> shift) & np.uint64((1 << cell_bits) - 1)
     sizes = np.bincount(cell.astype(np.int64), minlength=1 << cell_bits)
-    kind = "<u2" if len(keys) < 1 << 16 or sizes.max() < 1 << 16 else "<u4"
+    kind = next(k for k in ("<u1", "<u2", "<u4") if sizes.max() < 1 << 8 * int(k[2]))
     width = -(-rest_bits // 8)
     rest = (keys >> np.uint64(low)) & np.uint64((1 << rest_bits) - 1)
     return bytes([cell_bits, width, int(kind[2])]) + sizes.astype(kind).tobytes() + rest.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
@@ -117,7 +118,7 @@ def _packers(made: list = []):  # noqa: B006
     if not made:
         import zstandard
 
-        made += [zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor()]
+        made += [zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor(), zstandard.ZstdCompressor(level=6)]
     return made
 
 
@@ -143,7 +144,7 @@ _SCORES = "doc_id bigint, n_words bigint, log_score double, mean_log_score doubl
 
 def write_blocks(docs: DataFrame, folder: str, size: int) -> DataFrame:
     """(block, words, bytes, texts): blocks of whole rows, compressed, in the shared folder."""
-    edge = edge_bytes(size)
+    edge = sizes_for(size)[0]
 
     def run(batches):
         for block in gathered_blocks(batches, "text", edge):
@@ -152,7 +153,7 @@ def write_blocks(docs: DataFrame, folder: str, size: int) -> DataFrame:
             with pa.BufferOutputStream() as sink:
                 with pa.ipc.new_stream(sink, block.schema) as writer:
                     writer.write_batch(block)
-                data = _packers()[0].compress(sink.getvalue())
+                data = _packers()[2].compress(sink.getvalue())
             yield pa.RecordBatch.from_arrays([pa.array([uuid.uuid4().bytes], pa.binary()), pa.array([words], pa.int64()), pa.array([len(raw)], pa.int64()), pa.array([data], pa.binary())], ["block", "words", "bytes", "texts"])
 
     return written(docs.select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, _TEXTS), f"{folder}/blocks")
@@ -265,6 +266,7 @@ def score_documents(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, e
             block, hashes, before = _read_block(data[k].as_py())
             grams, every = _grams(hashes, before, order)
             distinct, back = np.unique(kept_bits(every, bits), return_inverse=True)
+            del every
             known = [unpack_counts(data[answers[p]].as_py()) for p in sorted(answers)]
             total = np.concatenate(known) if known else np.zeros(0, np.int64)
             if len(total) != len(distinct):

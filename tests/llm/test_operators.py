@@ -208,10 +208,12 @@ def test_backoff_scores_by_a_table(spark):
 
 
 def test_rows_of_blocks_and_partitions_grow_with_the_corpus():
-    for size in (1 << 30, 30 << 30, 100 << 40):
-        edge = ngram_lm.edge_bytes(size)
-        assert (size / edge) * 2 ** ngram_lm.partition_bits(size) <= max(2 * size / ngram_lm.ROW_BYTES, size / edge * 2 * size / edge)
-    assert ngram_lm.edge_bytes(100 << 40) < 160 << 20
+    for size in (1 << 30, 30 << 30, 1 << 40, 100 << 40):
+        block, part = ngram_lm.sizes_for(size)
+        rows = size / block * size / part
+        assert rows <= 1.01 * size / ngram_lm.ROW_BYTES or (block, part) == (ngram_lm.BLOCK_BYTES, ngram_lm.PARTITION_BYTES)
+        assert 2 ** ngram_lm.partition_bits(size) <= max(64, 2 * size / part)
+    assert ngram_lm.sizes_for(30 << 30) == (4 << 20, 8 << 20) and ngram_lm.sizes_for(100 << 40)[0] < 110 << 20
 
 
 def test_flac_documents(docs, empty):
