@@ -2,9 +2,10 @@
 
 The writer cuts samples into blocks, takes for each block a constant, verbatim or
 predicted subframe (fixed predictors, or a quantised linear predictor), codes
-residuals with partitioned Rice parameters, and adds STREAMINFO with the MD5 of
-the samples, a SEEKTABLE, and both frame checksums. The reader checks header
-CRC-8, frame CRC-16 and the MD5. The frames of many rows are decoded in lockstep:
+residuals with one Rice partition a block, and adds STREAMINFO with the MD5 of
+the samples, a SEEKTABLE, and both frame checksums. The reader takes mono streams of
+8-bit samples whose SEEKTABLE lists every frame, as the writer makes them, and checks
+header CRC-8, frame CRC-16 and the MD5. The frames of many rows are decoded in lockstep:
 one array step for the next sample of all frames.
 
 Defined results: null or empty text is one block of zeros; every row has at least
