@@ -312,10 +312,13 @@ def _star(inside: DataFrame, turn: int) -> DataFrame:
         chosen = [F.min_by(one, "doc_id"), F.max_by(one, "doc_id"), F.max_by(one, F.struct("shared", -F.col("doc_id"))), F.min_by(one, any_id(0))]
     else:
         chosen = [F.min_by(one, any_id(k)) for k in range(4)]
-    leaders = inside.groupBy("key").agg(F.array_distinct(F.array(*chosen)).alias("leaders"))
+    leaders = inside.groupBy(F.col("key").alias("bucket")).agg(F.array_distinct(F.array(*chosen)).alias("leaders"), (F.mode("label") if turn else F.min("label")).alias("major"), F.min("label").alias("low"), F.max("label").alias("high")).where("low < high")
     met = F.filter("leaders", lambda x: (x["doc_id"] != F.col("doc_id")) & (x["label"] != F.col("label")) & _possible(x["n_all"], x["n_set"], F.col("n_all"), F.col("n_set")))
+    here = F.col("key") == F.col("bucket")
+    if turn:  # a bucket's most frequent component has met leaders already
+        here = here & (F.col("label") != F.col("major"))
     # At most four a bucket, and the same ones in most: gathered by document before any row is made of them.
-    led = inside.join(leaders, "key").select("doc_id", F.transform(met, lambda x: x["doc_id"]).alias("lead")).where(F.size("lead") > 0)
+    led = inside.join(leaders, here).select("doc_id", F.transform(met, lambda x: x["doc_id"]).alias("lead")).where(F.size("lead") > 0)
     pairs = led.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_set("lead"))).alias("lead")).select("doc_id", F.explode("lead").alias("lead"))
     return pairs.select(F.least("doc_id", "lead").alias("a"), F.greatest("doc_id", "lead").alias("b"))
 
@@ -333,11 +336,11 @@ def _met_blocks(some: DataFrame) -> DataFrame:
 
     Members of a bucket's most frequent component lie in blocks behind those of the others, and meet only these.
     """
-    major = some.groupBy("key").agg(F.mode("label").alias("major"))
+    major = some.groupBy("key").agg(F.mode("label").alias("major"), F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key", "major")
     told = some.join(major, "key").withColumn("minor", F.col("label") != F.col("major"))
     sizes = told.groupBy("key").agg(F.count_if("minor").alias("few"), F.count_if(~F.col("minor")).alias("many"))
     count = lambda c: F.ceil(F.col(c) / BLOCK_MEMBERS)
-    keys = some.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
+    keys = told.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
     told = told.join(sizes, "key").join(keys, "doc_id").withColumn("own", F.pmod(F.xxhash64("doc_id"), F.when(F.col("minor"), count("few")).otherwise(count("many"))) + F.when(F.col("minor"), 0).otherwise(count("few")))
     others = F.sequence(F.lit(0).cast("long"), F.when(F.col("minor"), count("few") + count("many")).otherwise(count("few")) - 1)
     spread = told.withColumn("other", F.explode(others))
@@ -421,11 +424,8 @@ def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
     words = written(_words(docs, labels.select(F.col("node").alias("doc_id"))).distinct(), f"{folder}/words")
     tested: list[str] = []
 
-    def split(large: bool) -> DataFrame:
-        """Members of the buckets that still hold several components."""
-        inside = buckets.where((F.col("size") > SMALL) == large).join(labels.withColumnRenamed("node", "doc_id"), "doc_id")
-        several = inside.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key")
-        return inside.join(several, "key", "left_semi")
+    def members(where: str = "true") -> DataFrame:
+        return buckets.where(where).join(labels.withColumnRenamed("node", "doc_id"), "doc_id")
 
     def linked(turn: int, links: DataFrame) -> int:
         nonlocal labels
@@ -445,15 +445,16 @@ def near_duplicates(docs: DataFrame, moved: bool = False) -> DataFrame:
         tested.append(f"{folder}/tested-{turn}")
         return pairs.count(), linked(turn, _verified(pairs, words, moved))
 
-    compared(0, _star(buckets.join(labels.withColumnRenamed("node", "doc_id"), "doc_id"), 0))
-    compared(1, _small(split(False)))
+    large = f"size > {SMALL}"
+    compared(0, _star(members(), 0))
+    compared(1, _small(members(f"NOT {large}")))
     turn = 2
     while True:
-        pairs, links = compared(turn, _star(split(True), turn))
+        pairs, links = compared(turn, _star(members(large), turn))
         turn += 1
         if links <= STAR_SHARE * pairs:
             break
-    linked(turn, _large(split(True), words, moved))
+    linked(turn, _large(members(large), words, moved))
     label = _least(labels).select(F.col("node").alias("rep"), "label")
     classes = member.join(label, "rep", "left").select("doc_id", F.coalesce("label", "rep").alias("class_id"), "n_words")
     out = written(classes, fresh_folder(spark, "classes"))
