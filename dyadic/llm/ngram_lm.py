@@ -7,9 +7,9 @@ rows are summed into that partition of the count table, which is joined back to
 block's n-grams; the block then sums the scores of its documents. ``count_table`` gives
 the table itself, and documents can be scored by a table made before, through a
 join on the partitions. N-grams travel as sorted arrays of hashes, four to five bytes
-each, instead of a row each (44 bits besides those of the partition: two of a corpus'
-n-grams share them with about 1 in a million); frequent n-grams are one entry a block, so no key is hot. Nothing is pruned,
-capped or sampled.
+each, instead of a row each (42 bits besides those of the partition: two of a corpus'
+n-grams share them with about 1 in a million, 1 in 100,000 at 100 TB); frequent n-grams
+are one entry a block, so no key is hot. Nothing is pruned, capped or sampled.
 
 Rows that travel are blocks times partitions. Both are sized by the corpus, the least
 sizes until 150 GB and its square root from there on, so that such a row holds some
@@ -51,7 +51,7 @@ LEAST_PARTITIONS = 64
 #: Text bytes of the corpus for each row of a block and a partition: some hundred n-grams.
 ROW_BYTES = 240
 #: Hash bits kept besides those of the partition.
-KEPT_BITS = 44
+KEPT_BITS = 42
 
 
 def gram_places(hashes: np.ndarray, before: np.ndarray, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -84,7 +84,7 @@ def _dropped(bits: int) -> int:
 
 
 def kept_bits(keys: np.ndarray, bits: int) -> np.ndarray:
-    """Keys without the low bits that do not travel: 44 bits are kept besides the partition's, all 64 from 2^20 partitions on."""
+    """Keys without the low bits that do not travel: 42 bits are kept besides the partition's, all 64 from 2^22 partitions on."""
     low = np.uint64(_dropped(bits))
     return keys >> low << low
 
