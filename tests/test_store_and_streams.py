@@ -1,6 +1,7 @@
 """Tiles and their store, selections, range sums, exact scales, synopses of streams, and the shape of plans."""
 
 import itertools
+import random
 
 import numpy as np
 import pandas as pd
@@ -245,3 +246,25 @@ def test_approximate_distinct_is_near(spark):
     got = relational.QUERIES["agg_approx_distinct"](spark, "/root/testdata/sf0.001").collect()
     assert got and all(v is not None for r in got for v in r)
     assert address.is_dyadic is not None
+
+
+def test_sessions_leave_the_driver(spark, tmp_path):
+    """Bursts are files that the executors wrote, not rows in the driver; they hold the open ones, and equal a plain count."""
+    from dyadic.streaming import queries as streams
+
+    r = random.Random(4)
+    times = sorted(r.randrange(0, 300_000) for _ in range(400))
+    rows = [(k, (pd.Timestamp("2024-01-01") + pd.Timedelta(seconds=t)).to_pydatetime(), k % 7) for k, t in enumerate(times)]
+    spark.createDataFrame(rows, "event_id bigint, ts timestamp_ntz, user_id bigint").coalesce(1).write.parquet(f"{tmp_path}/made")
+    next((tmp_path / "made").glob("*.parquet")).rename(tmp_path / "events.parquet")
+    got = streams.session(spark, str(tmp_path))
+    assert got.inputFiles()
+    bursts: dict[int, list[list]] = {}
+    for _, ts, user in rows:
+        own = bursts.setdefault(user, [])
+        if own and ts <= own[-1][2] + pd.Timedelta(hours=3):
+            own[-1][1:] = [own[-1][1] + 1, ts]
+        else:
+            own.append([f"{ts:%Y-%m-%d %H:%M:%S}", 1, ts])
+    assert rows_of(got) == sorted((u, b, n) for u, own in bursts.items() for b, n, _ in own)
+    assert rows_of(streams.written_whole(streams.event_stream(spark, str(tmp_path)).where("user_id > 9").groupBy("user_id").count())) == []
