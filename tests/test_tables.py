@@ -8,6 +8,7 @@ import __spark_entry__ as entry
 FOLDER = "/root/testdata/sf0.001"
 NAMES = [
     "cost_point",
+    "cost_predictions",
 ]  # queries
 
 
