@@ -9,6 +9,7 @@ FOLDER = "/root/testdata/sf0.001"
 NAMES = [
     "cost_point",
     "cost_predictions",
+    "cost_range_sum",
 ]  # queries
 
 
