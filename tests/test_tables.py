@@ -10,6 +10,7 @@ NAMES = [
     "cost_point",
     "cost_predictions",
     "cost_range_sum",
+    "cost_shift_split",
 ]  # queries
 
 
