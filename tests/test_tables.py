@@ -11,6 +11,7 @@ NAMES = [
     "cost_predictions",
     "cost_range_sum",
     "cost_shift_split",
+    "cost_shift_split_tiles",
 ]  # queries
 
 
