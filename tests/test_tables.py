@@ -12,6 +12,7 @@ NAMES = [
     "cost_range_sum",
     "cost_shift_split",
     "cost_shift_split_tiles",
+    "cost_utilisation",
 ]  # queries
 
 
