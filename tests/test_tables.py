@@ -13,6 +13,7 @@ NAMES = [
     "cost_shift_split",
     "cost_shift_split_tiles",
     "cost_utilisation",
+    "cubic_cover",
 ]  # queries
 
 
