@@ -15,6 +15,7 @@ NAMES = [
     "cost_utilisation",
     "cubic_cover",
     "dyadic_cover_ranges",
+    "join_cross_indices",
 ]  # queries
 
 
