@@ -16,6 +16,7 @@ NAMES = [
     "cubic_cover",
     "dyadic_cover_ranges",
     "join_cross_indices",
+    "join_lateral_cover",
 ]  # queries
 
 
