@@ -17,6 +17,7 @@ NAMES = [
     "dyadic_cover_ranges",
     "join_cross_indices",
     "join_lateral_cover",
+    "udtf_cover",
 ]  # queries
 
 
